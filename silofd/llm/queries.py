@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exactdedup, licences, urlfilter
+from . import chatformat, exactdedup, licences, packing, simhash, urlfilter
+from .common import arrow_map
 
 URL_RULES = [urlfilter.Rule.parse(*r) for r in (("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/"))]
 
@@ -23,13 +26,54 @@ def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "keep_id", "group_size", "kept", F.lower(F.hex("digest")).alias("text_sha256"))
 
 
+def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = simhash.classes(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+PROBE_TEXT = r"\### Assistant: </turn> ok"
+
+
+def op4_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    chats = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    probe = spark.createDataFrame([(-7, 0, "user", PROBE_TEXT), (-7, 1, "assistant", PROBE_TEXT)], "conv_id long, turn long, role string, text string")
+    template = chatformat.MarkedTurns()
+    formatted = chatformat.loss_mask(chatformat.format_conversations(chats.unionByName(probe), template))
+
+    def read_back(ids: list, outputs: list, losses: list) -> dict[str, list]:
+        turns = [template.parse(o) for o in outputs]
+        learnt = ["".join(template.unescape(o[x["start"] : x["end"]]) for x in loss) for o, loss in zip(outputs, losses, strict=True)]
+        return {
+            "conv_id": ids,
+            "n_turns": [len(t) for t in turns],
+            "turns_sha256": [hashlib.sha256("".join(f"{r}\n{x}\n" for r, x in t).encode("utf-8", "surrogatepass")).hexdigest() for t in turns],
+            "loss_chars": [len(x) for x in learnt],
+            "loss_sha256": [hashlib.sha256(x.encode("utf-8", "surrogatepass")).hexdigest() for x in learnt],
+            "formatted_chars": [len(o) for o in outputs],
+        }
+
+    return arrow_map(formatted, ["conv_id", "formatted", "loss"], "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long", read_back)
+
+
+def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(table(spark, sf_dir, "documents"))
+
+
 def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judge(table(spark, sf_dir, "pages"), URL_RULES)
 
 
-QUERIES = {f.__name__: f for f in (op1_licences, op2_exact_dedup, op6_url_filter)}
+QUERIES = {f.__name__: f for f in (op1_licences, op2_exact_dedup, op3_simhash, op4_chat_format, op5_best_fit_packing, op6_url_filter)}
 
 ORACLES = {
+    "op4_chat_format": r"""
+WITH t AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+           UNION ALL VALUES (-7, 0, 'user', '\### Assistant: </turn> ok'), (-7, 1, 'assistant', '\### Assistant: </turn> ok')),
+g AS (SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text) AS said,
+      coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (role = 'assistant'), '') AS learnt,
+      sum(17 + length(replace(replace(role, '\', '\\'), '<', '\<')) + length(replace(replace(text, '\', '\\'), '<', '\<'))) AS formatted_chars
+      FROM t GROUP BY conv_id)
+SELECT conv_id, n_turns, sha256(said) AS turns_sha256, length(learnt) AS loss_chars, sha256(learnt) AS loss_sha256, CAST(formatted_chars AS BIGINT) AS formatted_chars FROM g""",
     "op2_exact_dedup": r"""
 WITH d AS (SELECT doc_id, length(coalesce(text, '')) AS n, sha256(regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]', '', 'g')) AS h FROM documents)
 SELECT doc_id, first_value(doc_id) OVER (PARTITION BY h ORDER BY n DESC, doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS keep_id,
