@@ -7,7 +7,7 @@ import hashlib
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chatformat, exactdedup, licences, packing, simhash, urlfilter
+from . import chatformat, exactdedup, licences, packing, quality, simhash, urlfilter
 from .common import arrow_map
 
 URL_RULES = [urlfilter.Rule.parse(*r) for r in (("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/"))]
@@ -63,7 +63,13 @@ def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judge(table(spark, sf_dir, "pages"), URL_RULES)
 
 
-QUERIES = {f.__name__: f for f in (op1_licences, op2_exact_dedup, op3_simhash, op4_chat_format, op5_best_fit_packing, op6_url_filter)}
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = quality.apply_policy(quality.ledger(table(spark, sf_dir, "documents")))
+    base = quality.mask(quality.BASE)
+    return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", (F.col("failure_bits").bitwiseAND(base) != 0).alias("base_failed"), "kept", "failure_bits")
+
+
+QUERIES = {f.__name__: f for f in (op1_licences, op2_exact_dedup, op3_simhash, op4_chat_format, op5_best_fit_packing, op6_url_filter, op10_quality_rules)}
 
 ORACLES = {
     "op4_chat_format": r"""
@@ -81,6 +87,20 @@ SELECT doc_id, first_value(doc_id) OVER (PARTITION BY h ORDER BY n DESC, doc_id
        doc_id = first_value(doc_id) OVER (PARTITION BY h ORDER BY n DESC, doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS kept,
        h AS text_sha256
 FROM d""",
+    "op10_quality_rules": r"""
+WITH t AS (SELECT doc_id, coalesce(text, '') AS x, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+g AS (SELECT doc_id, unnest(range(1, len(w) - 1)) AS i, unnest(list_zip(w[:-3], w[2:-2], w[3:])) AS s FROM t WHERE len(w) >= 3),
+h AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, s) AS c FROM g),
+p AS (SELECT doc_id, least(3, coalesce(lead(i) OVER (PARTITION BY doc_id ORDER BY i) - i, 3)) AS k FROM h WHERE c > 1),
+r AS (SELECT doc_id, CAST(sum(k) AS BIGINT) AS n_repeat_words FROM p GROUP BY doc_id),
+m AS (SELECT t.doc_id, len(w) AS n_words, length(regexp_replace(x, '[\x20\x09-\x0D]', '', 'g')) AS word_chars, length(x) - length(translate(x, '#*$%&|<>', '')) AS n_symbols,
+      length(x) - length(translate(x, '!', '')) AS n_marks, length(x) - length(regexp_replace(x, '[A-Z]', '', 'g')) AS n_upper, length(x) - length(regexp_replace(x, '[a-z]', '', 'g')) AS n_lower,
+      list_filter(string_split(x, chr(10)), lambda l: regexp_matches(l, '[^\x20\x09-\x0D]')) AS ls, coalesce(n_repeat_words, 0) AS n_repeat_words FROM t LEFT JOIN r USING (doc_id)),
+n AS (SELECT *, len(ls) AS n_lines, len(ls) - len(list_distinct(ls)) AS n_dup_lines FROM m),
+f AS (SELECT *, CASE WHEN n_words < 50 THEN 1 ELSE 0 END + CASE WHEN 100 * n_repeat_words > 50 * n_words THEN 2 ELSE 0 END + CASE WHEN 10 * n_symbols > 2 * n_words THEN 4 ELSE 0 END
+      + CASE WHEN 10 * n_marks > 3 * n_words THEN 8 ELSE 0 END + CASE WHEN 10 * n_upper > 6 * (n_upper + n_lower) AND n_upper >= 50 THEN 16 ELSE 0 END
+      + CASE WHEN 10 * n_dup_lines > 5 * n_lines AND n_lines >= 3 THEN 32 ELSE 0 END + CASE WHEN n_words > 0 AND (word_chars < 2 * n_words OR word_chars > 20 * n_words) THEN 64 ELSE 0 END AS failure_bits FROM n)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, failure_bits & 3 <> 0 AS base_failed, failure_bits = 0 AS kept, CAST(failure_bits AS BIGINT) AS failure_bits FROM f""",
     "op6_url_filter": r"""
 WITH p AS (SELECT page_id, CASE WHEN strpos(url, '://') > 0 THEN regexp_extract(substr(url, strpos(url, '://') + 3), '^[^?#]*') ELSE '' END AS rest FROM pages),
 q AS (SELECT page_id, translate(regexp_extract(rest, '^[^/]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, regexp_extract(rest, '^[^/]*(.*)$', 1) AS path FROM p),
