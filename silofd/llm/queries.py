@@ -7,7 +7,7 @@ import hashlib
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chatformat, exactdedup, licences, packing, quality, simhash, urlfilter
+from . import chatformat, exactdedup, licences, packing, quality, sentencepieces, simhash, toxicity, urlfilter, warc
 from .common import arrow_map
 
 URL_RULES = [urlfilter.Rule.parse(*r) for r in (("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/"))]
@@ -63,13 +63,27 @@ def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judge(table(spark, sf_dir, "pages"), URL_RULES)
 
 
+def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archived(table(spark, sf_dir, "pages"))
+
+
+def op8_sentencepieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sentencepieces.round_trip(table(spark, sf_dir, "documents"))
+
+
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    found = toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+    return found.select("doc_id", toxicity.held_out().alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = quality.apply_policy(quality.ledger(table(spark, sf_dir, "documents")))
     base = quality.mask(quality.BASE)
     return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", (F.col("failure_bits").bitwiseAND(base) != 0).alias("base_failed"), "kept", "failure_bits")
 
 
-QUERIES = {f.__name__: f for f in (op1_licences, op2_exact_dedup, op3_simhash, op4_chat_format, op5_best_fit_packing, op6_url_filter, op10_quality_rules)}
+QUERIES = {f.__name__: f for f in (op1_licences, op2_exact_dedup, op3_simhash, op4_chat_format, op5_best_fit_packing, op6_url_filter, op7_warc, op8_sentencepieces, op9_toxicity, op10_quality_rules)}
 
 ORACLES = {
     "op4_chat_format": r"""
