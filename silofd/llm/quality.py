@@ -49,10 +49,10 @@ def _count(text: Column, characters: str) -> Column:
 
 
 def measured(docs: DataFrame, text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """The columns of ``keep`` (all if None) and a struct ``_m`` of MEASURES."""
-    kept = [F.col(f"`{c}`") for c in (docs.columns if keep is None else keep)]
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    split = docs.select(*kept, text.alias("_text"), F.filter(F.split(text, r"[\x20\x09-\x0D]+"), lambda w: w != "").alias("_words"))
+    """``_in``, a struct of the columns of ``keep`` (all if None), and ``_m``, a struct of MEASURES; no name of the input can clash."""
+    kept = ["_in"]
+    text = F.coalesce(F.col(f"`{text_col}`"), F.lit(""))
+    split = docs.select(F.struct(*[F.col(f"`{c}`") for c in (docs.columns if keep is None else keep)]).alias("_in"), text.alias("_text"), F.filter(F.split(text, r"[\x20\x09-\x0D]+"), lambda w: w != "").alias("_words"))
     blank = F.lit(_BLANKS)
     counted = split.select(
         *kept,
@@ -94,7 +94,7 @@ def passes(bits: Column, policy: str = CURRENT) -> Column:
 
 def ledger(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, the measures, failure_bits."""
-    return measured(docs, text_col, [id_col]).select(id_col, "_m.*", failure_bits().alias("failure_bits"))
+    return measured(docs, text_col, [id_col]).select("_in.*", "_m.*", failure_bits().alias("failure_bits"))
 
 
 def apply_policy(entries: DataFrame, policy: str = CURRENT) -> DataFrame:
@@ -104,7 +104,9 @@ def apply_policy(entries: DataFrame, policy: str = CURRENT) -> DataFrame:
 
 def kept_rows(docs: DataFrame, policy: str = CURRENT, text_col: str = "text") -> DataFrame:
     """The documents that pass, all columns."""
-    return measured(docs, text_col).where(passes(failure_bits(), policy)).select(*[F.col(f"`{c}`") for c in docs.columns])
+    # the row number is a barrier: without it the optimizer pushes the filter below and evaluates every measure anew inside each other
+    judged = measured(docs, text_col).withColumns({"_bits": failure_bits(), "_row": F.monotonically_increasing_id()})
+    return judged.where(passes(F.col("_bits"), policy) & (F.col("_row") >= 0)).select("_in.*")
 
 
 def ablation(entries: DataFrame, policy: str = CURRENT) -> DataFrame:
