@@ -1 +1 @@
-
+"""Attribute-set masks, FDs, canonical bytes, SQL functions."""

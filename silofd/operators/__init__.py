@@ -1 +1 @@
-
+"""Partition measures, overlap counting, group arithmetic and re-encrypting chains."""

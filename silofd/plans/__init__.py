@@ -1 +1 @@
-
+"""Level planner: lattice, discovery, votes, baselines, screens, ledger."""

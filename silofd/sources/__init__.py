@@ -1 +1 @@
-
+"""Siloed relations and their sources and sinks."""
