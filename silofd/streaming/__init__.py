@@ -1 +1 @@
-
+"""FD status over streams."""
