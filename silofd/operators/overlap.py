@@ -67,7 +67,9 @@ def _sign(parties: Column) -> Column:
 
 def overlap_naive(relation: SiloedRelation, masks: list[int]) -> DataFrame:
     """mask, overlap by inclusion and exclusion over all intersections."""
-    return intersections(relation, masks).groupBy("mask").agg(F.sum(_sign(F.col("parties")) * F.col("size")).alias("overlap"))
+    summed = intersections(relation, masks).groupBy("mask").agg(F.sum(_sign(F.col("parties")) * F.col("size")).alias("overlap"))
+    every = relation.spark.createDataFrame([(m,) for m in masks], "mask long")
+    return every.join(summed, "mask", "left").select("mask", F.coalesce("overlap", F.lit(0).cast("long")).alias("overlap"))
 
 
 def union_classes_incl_excl(relation: SiloedRelation, masks: list[int]) -> DataFrame:

@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from silofd.functions.tokens import nulls_apart
+from silofd.session import materialised
 
 SILO = "silo"
 MAX_SILOS = 62
@@ -40,6 +41,10 @@ class SiloedRelation:
     def select(self, *columns: str) -> SiloedRelation:
         return SiloedRelation(self.df.select(SILO, *columns), tuple(columns), self.m)
 
+    def stored(self) -> SiloedRelation:
+        """Written once to the shared folder: every level then scans only the columns it needs, and no split is computed again."""
+        return SiloedRelation(materialised(self.df.select(SILO, *self.columns), "silos"), self.columns, self.m)
+
     def nulls_apart(self) -> SiloedRelation:
         """The same relation under NULL <> NULL."""
         marked = self.df.withColumn("_row", F.monotonically_increasing_id())
