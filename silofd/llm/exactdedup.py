@@ -20,18 +20,19 @@ import hashlib
 import uuid
 from contextlib import contextmanager
 
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_map, require, scratch
+from .common import arrow_map, per_task, require, scratch
 
 LEDGER = "doc_id {type}, digest binary, n_bytes long, n_points long, locator long"
 STATE_CONF = {
     "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
     "spark.sql.streaming.stateStore.rocksdb.boundedMemoryUsage": "true",
-    "spark.sql.streaming.stateStore.rocksdb.maxMemoryUsageMB": "256",
+    "spark.sql.streaming.stateStore.rocksdb.maxMemoryUsageMB": "64",
     "spark.sql.streaming.stateStore.unloadOnCommit": "true",  # many partitions on one executor hold no memory between batches
-    "spark.sql.streaming.stateStore.rocksdb.writeBufferSizeMB": "4",
+    "spark.sql.streaming.stateStore.rocksdb.writeBufferSizeMB": "2",
     "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",  # each store would reserve 4 MB of disk
 }
 FILES_PER_BATCH = 4096
@@ -125,13 +126,20 @@ class StreamingDedup:
 
 def differing(docs: DataFrame, text_col: str = "text", digest=lambda plain: hashlib.sha256(plain).digest()) -> DataFrame:
     """Digests that stand for more than one text. The smallest and largest bytes of a digest are combined
-    map-side, so the copies of a task leave it as one row and no digest gathers in one task."""
+    map-side, so the copies of a task leave it as one row and no digest gathers in one task. Bytes travel as Zstandard frames
+    of fixed parameters: frames are equal exactly when the bytes are, and weigh a fraction of them."""
 
-    def work(texts: list) -> dict[str, list]:
-        plain = [normalised(t) for t in texts]
-        return {"digest": [digest(p) for p in plain], "plain": plain}
+    @per_task
+    def factory():
+        pack = zstandard.ZstdCompressor(level=3, write_checksum=False, write_content_size=True).compress
+
+        def work(texts: list) -> dict[str, list]:
+            plain = [normalised(t) for t in texts]
+            return {"digest": [digest(p) for p in plain], "plain": [pack(p) for p in plain]}
+
+        return work
 
-    texts = arrow_map(docs, [text_col], "digest binary, plain binary", work)
+    texts = arrow_map(docs, [text_col], "digest binary, plain binary", factory)
     return texts.groupBy("digest").agg(F.min("plain").alias("a"), F.max("plain").alias("b")).where("a <> b").select("digest")
 
 
@@ -147,4 +155,5 @@ def dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", home:
 def without_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The input rows that stay, all columns."""
     stay = dedup(docs, id_col, text_col).where("kept").select(F.col("doc_id").alias("_stay")).distinct()
-    return docs.join(stay, docs[id_col].eqNullSafe(stay["_stay"]), "left_semi")
+    # one plan at every size: the ids that stay grow with the input, so they are never broadcast
+    return docs.join(stay.hint("merge"), docs[id_col].eqNullSafe(stay["_stay"]), "left_semi")

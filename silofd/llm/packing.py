@@ -30,7 +30,7 @@ CAPACITY = 2048
 END_ID = 0
 SHARD_PIECES = 4096
 TOKENIZER = "word_bpe_49k.json"
-CACHE_WORDS = 800_000
+CACHE_WORDS = 400_000
 # The word pattern of the tokenizer file, for the characters of the fast path (lower case).
 _WORDS = re.compile("[a-zªµºß-öø-ſ]+|[0-9]|'(?:s|t|re|ve|m|ll|d)|[^a-z0-9ªµºß-öø-ſ]+")
 _PLAIN = re.compile("[\\t\\n\\r -~¡-±´-¸º»¿-įıĲ-ſ‐-―‘-‟…]*")

@@ -30,7 +30,7 @@ from .common import arrow_map, per_task
 
 MODEL = "piece_bpe_32k.model"
 BLANK = "▁"
-CACHE_CHUNKS = 400_000
+CACHE_CHUNKS = 250_000
 CACHE_PAIRS = 2_000_000
 _CHUNKS = re.compile(f"{BLANK}*[^{BLANK}]+|{BLANK}+")
 

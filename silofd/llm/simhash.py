@@ -197,4 +197,5 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wor
 def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kw) -> DataFrame:
     """The input rows, all columns, of one document per component: that with the smallest id."""
     keep = classes(docs, id_col, text_col, **kw).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_stay")).distinct()
-    return docs.join(keep, docs[id_col].eqNullSafe(keep["_stay"]), "left_semi")
+    # one plan at every size: the ids that stay grow with the input, so they are never broadcast
+    return docs.join(keep.hint("merge"), docs[id_col].eqNullSafe(keep["_stay"]), "left_semi")

@@ -38,7 +38,7 @@ FUZZY_SHARE = 0.6
 WINDOW = 6
 QUOTED, REPORTED, ADDRESSED = 0.4, 0.7, 1.2
 THRESHOLD = 0.5
-CACHE_TOKENS = 500_000
+CACHE_TOKENS = 150_000
 # Cue words of the context windows.
 REPORTING = frozenset("said says called calls wrote quote quoted quotes term word words slur sagte nannte wort dit disait mot appelle dijo dice palabra llama".split())
 SECOND_PERSON = frozenset("you your yours you're youre yourself u du dich dir dein deine ihr euch tu te toi ton ta tes vous votre usted tú ti eres".split())
