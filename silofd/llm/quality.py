@@ -15,6 +15,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import written
+
 SYMBOLS = "#*$%&|<>"
 _BLANKS = "\x20\x09\x0a\x0b\x0c\x0d"
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -93,8 +95,9 @@ def passes(bits: Column, policy: str = CURRENT) -> Column:
 
 
 def ledger(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, the measures, failure_bits."""
-    return measured(docs, text_col, [id_col]).select("_in.*", "_m.*", failure_bits().alias("failure_bits"))
+    """id, the measures, failure_bits: evaluated once and stored in the shared folder. Policies then filter a narrow
+    table; over the unstored expressions a filter would be pushed down and evaluate the measures many times over."""
+    return written(measured(docs, text_col, [id_col]).select("_in.*", "_m.*", failure_bits().alias("failure_bits")), "quality-ledger")
 
 
 def apply_policy(entries: DataFrame, policy: str = CURRENT) -> DataFrame:

@@ -7,7 +7,7 @@ weighed by its window: quotation marks around it and reporting verbs lower the w
 raise it. A document's features (strongest hit, sum, density) go through a logistic model fitted on the same rows.
 
 Learning reads at most ``max_labelled`` labelled documents (those with the smallest hash of their id), of which
-near-copies, told by a min-hash over long words, count once. Rows held out (crc32 of the id as text divisible by
+near-copies, told by min-hashes over their words, count once. Rows held out (crc32 of the id as text divisible by
 ``FOLDS``) are never learnt from. Labels, language, source and id are no inputs of a score. Everything else covers whole texts
 of all documents.
 
@@ -206,8 +206,12 @@ def summary(hits: list[tuple[str, bool, float]] | list, n_tokens: int, weights:
 
 
 def sketch(words: set[str]) -> int:
-    long = [w for w in words if len(w) >= 8] or list(words)
-    return min((zlib.crc32(w.encode("utf-8", "surrogatepass")) for w in long), default=0)
+    """Three min-hashes in one number: near-copies mostly share it, other texts hardly ever."""
+    codes = [zlib.crc32(w.encode("utf-8", "surrogatepass")) for w in words]
+    if not codes:
+        return 0
+    a, b, c = (min(x * odd & 0xFFFFFFFF for x in codes) for odd in (0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D))
+    return a ^ b << 15 ^ c << 31
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, max_labelled: int) -> DataFrame:
