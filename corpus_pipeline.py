@@ -1,15 +1,15 @@
 """Corpus pipeline over ``documents``: each stage is written as Parquet in the shared folder and read again.
 
 Stages: toxic documents go, documents failing the quality policy go, one row of equal texts stays, one
-document of each SimHash component stays, the rest is packed into training sequences. All stages but
-the last return the columns they were given.
+document of each component of near copies (five-word shingle similarity of 0.8 or more) stays, the rest is
+packed into training sequences. All stages but the last return the columns they were given.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from silofd.llm import exactdedup, packing, quality, simhash, toxicity
+from silofd.llm import exactdedup, nearcopies, packing, quality, toxicity
 from silofd.llm.common import written
 
 
@@ -27,7 +27,7 @@ def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return simhash.representatives(docs)
+    return nearcopies.representatives(docs)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
