@@ -31,7 +31,6 @@ from .common import arrow_map, per_task, require, written
 
 FOLDS = 5
 MAX_LABELLED = 12_000
-MAX_CANDIDATES = 20_000
 STEM = range(4, 9)
 FUZZY_LENGTH = 5
 FUZZY_SHARE = 0.6
@@ -229,7 +228,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str
     return written(sketched.dropDuplicates(["sketch", "toxic"]).select("text", "toxic"), "toxicity-train")
 
 
-def count_features(rows: DataFrame, only: set[str] | None = None) -> DataFrame:
+def count_features(rows: DataFrame) -> DataFrame:
     """feature, n: documents with each feature, summed per task before they move."""
 
     @per_task
@@ -238,7 +237,7 @@ def count_features(rows: DataFrame, only: set[str] | None = None) -> DataFrame:
             counts: dict[str, int] = {}
             for x in texts:
                 seen = {f for w in {core(t) for t in tokens(x)} if w for f in features(w)}
-                for f in seen if only is None else seen & only:
+                for f in seen:
                     counts[f] = counts.get(f, 0) + 1
             return {"feature": list(counts), "n": list(counts.values())}
 
@@ -247,10 +246,19 @@ def count_features(rows: DataFrame, only: set[str] | None = None) -> DataFrame:
     return arrow_map(rows, ["text"], "feature string, n long", factory).groupBy("feature").agg(F.sum("n").alias("n"))
 
 
-def choose_entries(positive: dict[str, int], negative: dict[str, int], n_pos: int, n_neg: int) -> dict[str, float]:
+def telling(common: DataFrame, other: DataFrame, n_pos: int, n_neg: int, n_candidates: int) -> DataFrame:
+    """feature, p, n: the candidates (feature, n) that pass the rule of ``choose_entries``, with a hair to spare for rounding."""
+    both = common.withColumnRenamed("n", "p").join(other, "feature", "left").select("feature", "p", F.coalesce("n", F.lit(0)).alias("n"))
+    p, n, base = F.col("p"), F.col("n"), n_pos / (n_pos + n_neg)
+    weight = F.log((p + 0.5) / (n_pos + 1)) - F.log((n + 0.5) / (n_neg + 1))
+    evidence = p * F.log(p / ((p + n) * base)) + F.when(n > 0, n * F.log(n / ((p + n) * (1 - base)))).otherwise(0.0)
+    return both.where((evidence >= math.log(max(n_candidates, 1)) + 3.0 - 1e-6) & (weight >= 1.0 - 1e-6))
+
+
+def choose_entries(positive: dict[str, int], negative: dict[str, int], n_pos: int, n_neg: int, n_candidates: int) -> dict[str, float]:
     """Features that tell the classes apart beyond chance, with log-odds weights; of nested ones with equal support the longest."""
     base = n_pos / (n_pos + n_neg)
-    needed = math.log(max(len(positive), 1)) + 3.0
+    needed = math.log(max(n_candidates, 1)) + 3.0
     weights: dict[str, float] = {}
     for f, p in positive.items():
         n = negative.get(f, 0)
@@ -296,10 +304,10 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     n_pos, n_neg = sizes.get(1, 0), sizes.get(0, 0)
     if not n_pos or not n_neg:
         return Model()
-    common = count_features(rows.where("toxic = 1")).where(F.col("n") >= max(3, n_pos // 400))
-    positive = {r["feature"]: r["n"] for r in common.orderBy(F.desc("n"), "feature").limit(MAX_CANDIDATES).collect()}
-    negative = {r["feature"]: r["n"] for r in count_features(rows.where("toxic = 0"), set(positive)).collect()}
-    weights = choose_entries(positive, negative, n_pos, n_neg)
+    common = written(count_features(rows.where("toxic = 1")).where(F.col("n") >= max(3, n_pos // 400)), "toxicity-features")
+    n_candidates = common.count()
+    told = telling(common, count_features(rows.where("toxic = 0")), n_pos, n_neg, n_candidates).orderBy(F.desc("p"), "feature").collect()
+    weights = choose_entries({r["feature"]: r["p"] for r in told}, {r["feature"]: r["n"] for r in told}, n_pos, n_neg, n_candidates)
     fuzzy = {e for e in weights if e.endswith("$") and len(e) > FUZZY_LENGTH}
     entries = list(weights)
 
