@@ -23,7 +23,6 @@ import zlib
 from collections.abc import Iterator
 from urllib.parse import quote, unquote
 
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -31,7 +30,7 @@ from pyspark.sql import functions as F
 from .common import arrow_map, require, scratch
 
 MIN_BYTES = 0
-SEGMENT_BYTES = 32 * 1024
+SEGMENT_BYTES = 1536
 CHUNK_BYTES = 8 * 1024
 RECORDS_PER_FILE = 8000
 DATE = "2024-01-01T00:00:00Z"
@@ -71,8 +70,8 @@ def dechunked(body: bytes) -> bytes:
         at += size + 2
 
 
-def _urn(page_id: object, segment: int = 1) -> str:
-    name = "" if page_id is None else quote(str(page_id), safe="")
+def _urn(page_id: object, digest: str, segment: int = 1) -> str:
+    name = ("" if page_id is None else quote(str(page_id), safe="")) + f":{digest}"  # a page id may come with several payloads
     return f"<urn:page:{name}>" if segment == 1 else f"<urn:page:{name}:segment:{segment}>"
 
 
@@ -96,16 +95,16 @@ def page_records(page_id: object, url: str | None, payload: bytes, digest: str,
     ]
     if is_revisit:
         profile = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-        return [record([("WARC-Type", "revisit"), ("WARC-Record-ID", _urn(page_id)), ("WARC-Refers-To", _urn(refers_to)), ("WARC-Profile", profile), *about], _HTTP)]
+        return [record([("WARC-Type", "revisit"), ("WARC-Record-ID", _urn(page_id, digest)), ("WARC-Refers-To", _urn(refers_to, digest)), ("WARC-Profile", profile), *about], _HTTP)]
     block = _HTTP + chunked(payload)
     parts = [block[k : k + segment_bytes] for k in range(0, len(block), segment_bytes)]
-    first = [("WARC-Type", "response"), ("WARC-Record-ID", _urn(page_id)), *about]
+    first = [("WARC-Type", "response"), ("WARC-Record-ID", _urn(page_id, digest)), *about]
     if len(parts) == 1:
         return [record(first, block)]
     out = [record([*first, ("WARC-Segment-Number", 1)], parts[0])]
     for n, part in enumerate(parts[1:], 2):
         last = [("WARC-Segment-Total-Length", len(block))] if n == len(parts) else []
-        out.append(record([("WARC-Type", "continuation"), ("WARC-Record-ID", _urn(page_id, n)), ("WARC-Date", DATE), ("WARC-Segment-Origin-ID", _urn(page_id)), ("WARC-Segment-Number", n), *last], part))
+        out.append(record([("WARC-Type", "continuation"), ("WARC-Record-ID", _urn(page_id, digest, n)), ("WARC-Date", DATE), ("WARC-Segment-Origin-ID", _urn(page_id, digest)), ("WARC-Segment-Number", n), *last], part))
     return out
 
 
@@ -213,17 +212,35 @@ def read_archives(spark: SparkSession, path: str, with_payload: bool = False) ->
 
         return files.mapInArrow(run, f"{PAGE}, origin string, number int, total long")
 
-    def join_segments(pdf: pd.DataFrame) -> pd.DataFrame:
-        totals = pdf["total"].dropna()
-        whole = reassemble(pdf["number"].tolist(), pdf["payload"].tolist(), int(totals.iloc[0]) if len(totals) else None)
-        digest = pdf.loc[pdf["number"] == 1, "payload_digest"].iloc[0]
-        payload = _decoded(whole, digest)
-        copies = int((pdf["number"] == 1).sum())
-        one = (_page_of(pdf["origin"].iloc[0]), len(payload), digest, "response", None, payload if with_payload else None)
-        return pd.DataFrame([one] * copies, columns=columns[:6])
+    def whole(parts: list[dict]) -> tuple:
+        total = next((r["total"] for r in parts if r["total"] is not None), None)
+        block = reassemble([r["number"] for r in parts], [r["payload"] for r in parts], total)
+        first = [r for r in parts if r["number"] == 1]
+        digest = first[0]["payload_digest"]
+        payload = _decoded(block, digest)
+        return len(first), (_page_of(parts[0]["origin"]), len(payload), digest, "response", None, payload if with_payload else None, None, None, None)
+
+    def join_segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, rows = [], []
+        for batch in batches:
+            for r in batch.to_pylist():
+                if held and held[0]["origin"] != r["origin"]:
+                    copies, row = whole(held)
+                    rows += [row] * copies
+                    held = []
+                held.append(r)
+                if len(rows) >= 512:
+                    yield batch_of(rows).select(columns[:6])
+                    rows = []
+        if held:
+            copies, row = whole(held)
+            rows += [row] * copies
+        if rows:
+            yield batch_of(rows).select(columns[:6])
 
     single = parsed(segments=False).select(*columns[:6])
-    joined = parsed(segments=True).groupBy("origin").applyInPandas(join_segments, PAGE)
+    segments = parsed(segments=True).select("payload_digest", "payload", "origin", "number", "total")
+    joined = segments.repartition("origin").sortWithinPartitions("origin", "number").mapInArrow(join_segments, PAGE)
     return single.union(joined)
 
 
