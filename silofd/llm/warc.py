@@ -133,6 +133,23 @@ def write_archives(pages: DataFrame, path: str, min_bytes: int = MIN_BYTES, segm
     lines.select(F.col("value").cast("string")).write.option("maxRecordsPerFile", records_per_file).option("compression", "gzip").option("lineSep", "\n").text(path)
 
 
+def unzipped(data: bytes, window: int = 1 << 16) -> bytes:
+    """All gzip members of a file, one after the other."""
+    out, at, view = [], 0, memoryview(data)
+    while at < len(data):
+        member = zlib.decompressobj(47)
+        while not member.eof:
+            piece = view[at : at + window]
+            if not len(piece):
+                raise DamagedArchive("gzip member is cut short")
+            try:
+                out.append(member.decompress(piece))
+            except zlib.error as e:
+                raise DamagedArchive(f"no gzip data near {at}: {e}") from None
+            at += len(piece) - len(member.unused_data)
+    return b"".join(out)
+
+
 def parse(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
     """Headers and block of every record of an archive."""
     at = 0
@@ -200,7 +217,7 @@ def read_archives(spark: SparkSession, path: str, with_payload: bool = False) ->
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 for content in batch.column(0):
-                    data, rows = zlib.decompress(content.as_py(), 47) if len(content.as_buffer()) else b"", []
+                    data, rows = unzipped(content.as_py()), []
                     for headers, block in parse(data):
                         if ("WARC-Segment-Number" in headers) is segments:
                             rows.append(row(headers, block))
