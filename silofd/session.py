@@ -40,9 +40,12 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_path(spark: SparkSession, tag: str) -> str:
-    """A fresh path in ``spark.checkpoint.dir``; where that is unset (local tests) a temporary folder is set."""
+    """A fresh path in ``spark.checkpoint.dir``. Where that is unset a local session gets a temporary folder; a cluster, whose
+    executors could not read it, gets an error."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         base = tempfile.mkdtemp(prefix="silofd-")
         spark.sparkContext.setCheckpointDir(base)
     return f"{base.rstrip('/')}/{tag}-{uuid.uuid4().hex}"

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Mapping, Sequence
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from silofd.functions.tokens import nulls_apart
@@ -64,32 +64,43 @@ def align(parts: Mapping[int, DataFrame]) -> SiloedRelation:
     return SiloedRelation(whole, tuple(first.columns), len(parts))
 
 
-def _chunk_numbers(df: DataFrame, m: int, keys: Sequence[str]) -> DataFrame:
-    """``_chunk``: ntile(m) over the key order, with no single-task window. Rows are range-partitioned; counts per
-    partition (a driver table as long as the partitions) give each row its rank."""
-    ranged = df.repartitionByRange(*keys) if keys else df
-    marked = ranged.sortWithinPartitions(*keys).withColumn("_p", F.spark_partition_id())
-    counts = {r["_p"]: r["n"] for r in marked.groupBy("_p").agg(F.count(F.lit(1)).alias("n")).collect()}
-    total, at, rows = sum(counts.values()), 0, []
-    for p in sorted(counts):
-        rows.append((p, at))
-        at += counts[p]
-    offsets = df.sparkSession.createDataFrame(rows, "_p int, _before long")
-    inside = Window.partitionBy("_p").orderBy(*keys)
-    ranked = marked.join(F.broadcast(offsets), "_p").withColumn("_rank", F.col("_before") + F.row_number().over(inside) - 1)
+def _tie(df: DataFrame) -> Column:
+    """Orders rows of equal keys by their values, so that a split is the same every time (maps have no hash)."""
+    return F.xxhash64(*[F.col(f"`{f.name}`") for f in df.schema.fields if "map<" not in f.dataType.simpleString()], F.lit(0))
+
+
+def _chunk_numbers(df: DataFrame, m: int, keys: Sequence[str], columns: Sequence[str]) -> DataFrame:
+    """``columns`` and ``_chunk``: ntile(m) over the key order, with no single-task window.
+
+    Range bounds are drawn anew by every job, and adaptive execution numbers tasks by the job at hand. So the ranged rows are
+    written once, each with its task and place; counts per task, read from that table (a driver list as
+    long as the tasks), then give each row its rank."""
+    order = [F.col(k) for k in keys] + [_tie(df)]
+    placed = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_id", F.monotonically_increasing_id())
+    task, place = F.shiftright("_id", 33).cast("int"), F.col("_id").bitwiseAND((1 << 33) - 1)
+    table = materialised(placed.select(*columns, task.alias("_task"), place.alias("_place")), "chunks")
+    counts = {r["_task"]: r["n"] for r in table.groupBy("_task").agg(F.count(F.lit(1)).alias("n")).collect()}
+    before, total = [0] * (max(counts, default=-1) + 1), 0
+    for t in range(len(before)):
+        before[t] = total
+        total += counts.get(t, 0)
+    # a constant, folded once per plan; one number per task
+    start = F.split(F.lit(",".join(map(str, before or [0]))), ",").cast("array<bigint>")
+    rank = F.get(start, F.col("_task")) + F.col("_place")
     small, larger = divmod(total, m)
     edge = larger * (small + 1)
-    late = F.lit(larger) + F.floor((F.col("_rank") - edge) / F.lit(max(small, 1)))
-    number = F.when(F.col("_rank") < edge, F.floor(F.col("_rank") / F.lit(small + 1))).otherwise(late)
-    return ranked.withColumn("_chunk", number.cast("int")).drop("_p", "_before", "_rank")
+    late = F.lit(larger) + F.floor((rank - edge) / F.lit(max(small, 1)))
+    number = F.when(rank < edge, F.floor(rank / F.lit(small + 1))).otherwise(late)
+    return table.select(*columns, number.cast("int").alias("_chunk"))
 
 
 def chunk(df: DataFrame, m: int, keys: Sequence[str], volume: int = 1, columns: Sequence[str] | None = None) -> SiloedRelation:
-    """Consecutive even chunks by key order; silo i holds chunks i..i+volume-1, cyclically (so silos overlap when volume > 1)."""
+    """Consecutive even chunks by key order; silo i holds chunks i..i+volume-1, cyclically (so silos overlap when volume > 1).
+    The rows lie in the shared folder afterwards: nothing is split again, and scans read only the columns they need."""
     if not 1 <= volume <= m:
         raise ValueError("volume factor must be 1..m")
     cols = tuple(columns or df.columns)
-    cut = _chunk_numbers(df, m, keys)
+    cut = _chunk_numbers(df, m, keys, cols)
     if volume == 1:
         return SiloedRelation(cut.select(*cols, F.col("_chunk").alias(SILO)), cols, m)
     holders = F.array(*[F.pmod(F.col("_chunk") - k, F.lit(m)).cast("int") for k in range(volume)])

@@ -110,6 +110,38 @@ def test_chunks_are_ntiles(spark, n, m):
     assert got == sorted(got)
 
 
+def test_chunks_of_many_wide_rows(spark):
+    """No row is lost, sizes are those of ntile, and the same rows lie in the same silo every time."""
+    n, m = 200_001, 4
+    df = spark.range(n).select(F.pmod(F.col("id") * 7919, F.lit(n)).alias("k"), F.concat(F.lit("x" * 200), F.col("id")).alias("pad"), (F.col("id") % 7).alias("v"))
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    try:
+        found = []
+        for width in ("4", "64"):
+            spark.conf.set("spark.sql.shuffle.partitions", width)
+            r = chunk(df, m, ["k"])
+            assert list(pt.local_rows(r).values()) == [n // m + (i < n % m) for i in range(m)]
+            found.append(r.df.groupBy(SILO).agg(F.sum("k").alias("k"), F.min("k").alias("lo"), F.max("k").alias("hi"), F.bit_xor(F.xxhash64("pad", "v")).alias("x")).orderBy(SILO).collect())
+        assert found[0] == found[1]
+        assert [(r["lo"], r["hi"]) for r in found[0]] == [(0, 50000), (50001, 100000), (100001, 150000), (150001, 200000)]
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+def test_chunks_of_equal_keys_are_repeatable(spark):
+    df = spark.range(30_000).select(F.lit(1).alias("k"), F.col("id").alias("v"))
+    one, two = ([tuple(x) for x in chunk(df, 3, ["k"]).df.groupBy(SILO).agg(F.sum("v"), F.count("v")).orderBy(SILO).collect()] for _ in range(2))
+    assert one == two and [x[2] for x in one] == [10_000] * 3
+
+
+def test_given_tables_are_split_whole(spark):
+    big = "/root/testdata/sf0.1"
+    for name in ("orders", "events", "documents"):
+        df = workloads.frame(spark, big, name)
+        n = df.count()
+        assert list(pt.local_rows(workloads.chunked(spark, big, name)).values()) == [n // 3 + (i < n % 3) for i in range(3)]
+
+
 def test_align_checks_schemas(spark):
     a, b = spark.createDataFrame([(1, "x")], "k int, v string"), spark.createDataFrame([("y", 2)], "v string, k int")
     r = align({0: a, 1: b})
