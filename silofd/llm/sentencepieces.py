@@ -1,15 +1,19 @@
-"""SentencePiece encoding and decoding as weighted finite-state composition.
+"""SentencePiece encoding and decoding as weighted finite-state transducers in the tropical semiring.
 
-Three machines are compiled from the model: the normaliser (identity rule: dummy prefix, blank to U+2581), the piece
-lexicon (a trie whose final states emit a piece) with byte fallback for characters no piece spells, and a
-bigram acceptor over piece ids. The model is a BPE model, so its scores are merge ranks, not path costs; a
-plain shortest path over scores would not give its segmentation. The acceptor repairs this: an arc from piece a to piece b
-weighs one step if merging their joined spelling by rank gives back exactly (a, b), and infinity otherwise. A segmentation whose
-neighbours are all stable under merging is the BPE one, so the tropical shortest path through the
-composition with the input is the model's encoding (tested against the library on whole corpora).
+Three machines are compiled from the model file. Weights add along a path, the least sum wins, and a missing arc weighs infinity.
 
-Composition is lazy: the input is cut before each run of U+2581 (no piece crosses there, which is checked when the machines are
-compiled), and each distinct chunk is composed and solved once per worker, in a bounded cache.
+* The normaliser is a sequential transducer over {blank, other}: dummy prefix, escaped blanks and the removal of extra blanks
+  are read from the model's normaliser specification. A model with a character map of its own is refused.
+* The lexicon is the closure of a trie: reading a piece's characters costs its negated score (in this model its merge rank), at
+  whose end the piece is emitted. A character that is no piece by itself falls back to its UTF-8 byte pieces, at weight
+  ``BYTE_WEIGHT`` each.
+* The neighbour acceptor reads piece ids; its state is the last one. The model is a BPE model, and the path of least rank
+  sum alone is not its segmentation. So the arc from piece a to piece b weighs nothing if merging their joined spelling by rank
+  gives back exactly (a, b), and infinity otherwise. A segmentation whose neighbours are all stable under merging is the BPE one.
+
+An input is composed with the machines lazily: a state of the composition is a place in the normalised text and a
+state of the acceptor; ``shortest_path`` relaxes all arcs place by place. Inputs are cut before each run of blanks
+(no piece crosses there, which is checked at compile time) and each distinct chunk is solved once per worker, in a bounded cache.
 
 Semantics. Null text is empty: no pieces. Decoding turns U+2581 back into blanks, drops the dummy prefix and joins byte pieces
 as UTF-8, so every text without a literal U+2581 comes back unchanged. Whole texts are encoded. Columns other than id and text are
@@ -20,8 +24,10 @@ from __future__ import annotations
 
 import re
 import zlib
+from collections.abc import Iterator
+from dataclasses import dataclass, field
 from functools import lru_cache
-from itertools import chain
+from itertools import chain, pairwise
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -30,105 +36,213 @@ from .common import arrow_map, per_task
 
 MODEL = "piece_bpe_32k.model"
 BLANK = "▁"
+ZERO, ONE = float("inf"), 0.0  # of the tropical semiring: no path, the empty path
+BYTE_WEIGHT = 1e6
 CACHE_CHUNKS = 250_000
 CACHE_PAIRS = 2_000_000
-_CHUNKS = re.compile(f"{BLANK}*[^{BLANK}]+|{BLANK}+")
+_CHUNKS = re.compile(f"[ {BLANK}]*[^ {BLANK}]+|[ {BLANK}]+")
 
 
-class PieceTransducer:
-    def __init__(self, path: str | None = None) -> None:
-        from silofd import _tokenizer_assets
-        import sentencepiece
+def plus(a: float, b: float) -> float:
+    return a if a <= b else b
 
-        sp = sentencepiece.SentencePieceProcessor(model_file=path or _tokenizer_assets.path(MODEL))
-        n = sp.get_piece_size()
-        self.spelling = [sp.id_to_piece(i) for i in range(n)]
-        self.byte_of = {i: int(self.spelling[i][3:5], 16) for i in range(n) if sp.is_byte(i)}
-        self.byte_ids = {b: i for i, b in self.byte_of.items()}
-        self.silent = {i for i in range(n) if sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i)}
-        self.rank: dict[str, float] = {}
-        self.ids: dict[str, int] = {}
-        self.trie: dict = {}
-        for i, piece in enumerate(self.spelling):
-            if i in self.silent or i in self.byte_of:
-                continue
-            if re.search(f"[^{BLANK}]{BLANK}", piece):
-                raise ValueError(f"piece {piece!r} crosses a chunk border")
-            self.rank[piece], self.ids[piece] = sp.get_score(i), i
-            node = self.trie
-            for c in piece:
-                node = node.setdefault(c, {})
-            node[None] = i
-        self.joined = {piece[k : k + 2] for piece in self.ids for k in range(len(piece) - 1)}
-        self.stable: dict[int, bool] = {}
-        self.solved: dict[str, list[int]] = {}
-        self.chunks: dict[str, list[int]] = {}
 
-    def normalise(self, text: str) -> str:
-        return (BLANK + text.replace(" ", BLANK)) if text else ""
+def times(a: float, b: float) -> float:
+    return a + b
+
+
+# -- the model file ----------------------------------------------------------------------------------------------------
+
+
+def _fields(data: bytes) -> Iterator[tuple[int, int | bytes]]:
+    """(number, value) of a protocol buffer message's fields: whole numbers, or bytes of nested ones and fixed widths."""
+    at = 0
+
+    def number() -> int:
+        nonlocal at
+        out = shift = 0
+        while True:
+            b = data[at]
+            at += 1
+            out |= (b & 127) << shift
+            if b < 128:
+                return out
+            shift += 7
+
+    while at < len(data):
+        key = number()
+        kind = key & 7
+        if kind == 0:
+            yield key >> 3, number()
+            continue
+        size = {1: 8, 5: 4}.get(kind) or number()
+        yield key >> 3, data[at : at + size]
+        at += size
+
+
+@dataclass(frozen=True)
+class NormaliserSpec:
+    """What field 3 of a model says: its fields 2 (character map), 3 (dummy prefix), 4 (remove extra blanks), 5 (escape blanks)."""
+
+    charsmap: bytes = b""
+    dummy_prefix: bool = True
+    remove_extra_blanks: bool = True
+    escape_blanks: bool = True
+
+    @classmethod
+    def read(cls, model: bytes) -> NormaliserSpec:
+        spec = next((v for k, v in _fields(model) if k == 3), b"")
+        found = dict(_fields(spec))
+        return cls(found.get(2, b""), bool(found.get(3, 1)), bool(found.get(4, 1)), bool(found.get(5, 1)))
+
+
+# -- machines ----------------------------------------------------------------------------------------------------------
+
+
+@dataclass
+class Normaliser:
+    """Arcs ``(state, is_blank) -> (prefix, copies the character, next state)``; states: start, in a word, blank pending."""
+
+    arcs: dict[tuple[int, bool], tuple[str, bool, int]]
+    blank: str
+
+    @classmethod
+    def compile(cls, spec: NormaliserSpec) -> Normaliser:
+        if spec.charsmap:
+            raise ValueError("a model with a character map is not supported")
+        blank = BLANK if spec.escape_blanks else " "
+        first = blank if spec.dummy_prefix else ""
+        if spec.remove_extra_blanks:
+            arcs = {(0, True): ("", False, 0), (0, False): (first, True, 1), (1, True): ("", False, 2), (1, False): ("", True, 1), (2, True): ("", False, 2), (2, False): (blank, True, 1)}
+        else:
+            arcs = {(0, True): (first + blank, False, 1), (0, False): (first, True, 1), (1, True): (blank, False, 1), (1, False): ("", True, 1)}
+        return cls(arcs, blank)
+
+    def run(self, text: str, state: int) -> str:
+        out = []
+        for c in text:
+            prefix, copied, state = self.arcs[state, c == " " or c == BLANK]
+            out.append(prefix + c if copied else prefix)
+        return "".join(out)
+
+
+@dataclass
+class Lexicon:
+    """The closure of the trie of pieces. ``trie`` nodes are dicts; the key None holds the arc that emits a piece: (id, weight)."""
+
+    trie: dict = field(default_factory=dict)
+    byte_ids: dict[int, int] = field(default_factory=dict)
+
+    def add(self, spelling: str, piece: int, weight: float) -> None:
+        node = self.trie
+        for c in spelling:
+            node = node.setdefault(c, {})
+        node[None] = piece, weight
+
+    def arcs(self, text: str, at: int) -> Iterator[tuple[int, tuple[int, ...], float, int | None]]:
+        """(end, emitted ids, weight, piece or None for bytes) of every way to read on from a place to the next return to the root."""
+        node, end, n = self.trie.get(text[at]), at + 1, len(text)
+        if node is None or None not in node:
+            spelled = tuple(self.byte_ids[b] for b in text[at].encode("utf-8", "surrogatepass"))
+            yield end, spelled, BYTE_WEIGHT * len(spelled), None
+        while node is not None:
+            if found := node.get(None):
+                yield end, (found[0],), found[1], found[0]
+            if end == n:
+                return
+            node, end = node.get(text[end]), end + 1
+
+
+@dataclass
+class Neighbours:
+    """The bigram acceptor; ``None`` is its start and the state behind byte pieces. Arcs are worked out as they are first asked for."""
+
+    spelling: list[str]
+    score: dict[str, float]
+    known: dict[int, float] = field(default_factory=dict)
 
     def merged(self, spelling: str) -> list[str]:
-        """Merge neighbours, best rank first and leftmost on ties, until no two spell a piece."""
-        parts, rank = list(spelling), self.rank
+        """Merges neighbours, best score first and leftmost on ties, until no two spell a piece."""
+        parts, score = list(spelling), self.score
         while len(parts) > 1:
             best, at = None, -1
             for k in range(len(parts) - 1):
-                score = rank.get(parts[k] + parts[k + 1])
-                if score is not None and (best is None or score > best):
-                    best, at = score, k
+                s = score.get(parts[k] + parts[k + 1])
+                if s is not None and (best is None or s > best):
+                    best, at = s, k
             if best is None:
                 break
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
         return parts
 
-    def may_follow(self, a: int, b: int) -> bool:
-        """The bigram acceptor: finite weight from piece a to piece b. Byte pieces and the start stand next to anything."""
+    def weight(self, a: int | None, b: int) -> float:
+        if a is None:
+            return ONE
         key = a * len(self.spelling) + b
-        known = self.stable.get(key)
-        if known is None:
+        found = self.known.get(key)
+        if found is None:
             x, y = self.spelling[a], self.spelling[b]
-            known = self.stable[key] = self.merged(x + y) == [x, y]
-        return known
-
-    def shortest_path(self, chunk: str) -> list[int]:
-        """Compose one chunk with the machines and take the path of least weight.
-
-        A state is a place and the last piece. Stable neighbours spell the encoding of their own prefix, which
-        is unique, so no place has two states of finite weight and one slot per place holds the whole frontier."""
-        n, stable, width = len(chunk), self.stable, len(self.spelling)
-        last: list[int | None] = [None] * (n + 1)  # -1 start, -2 byte fallback
-        before = [0] * (n + 1)
-        last[0] = -1
-        for at in range(n):
-            a = last[at]
-            if a is None:
+            found = self.known[key] = ONE if self.merged(x + y) == [x, y] else ZERO
+        return found
+
+
+def shortest_path(text: str, lexicon: Lexicon, neighbours: Neighbours) -> tuple[float, list[int]]:
+    """Weight and ids of the least path through (text o lexicon o neighbours). Every state of finite weight is kept: for each
+    place, the acceptor's states with the least weight so far and the arc it came by."""
+    n = len(text)
+    places: list[dict[int | None, tuple[float, int, int | None, tuple[int, ...]]]] = [{} for _ in range(n + 1)]
+    places[0][None] = (ONE, -1, None, ())
+    for at in range(n):
+        states = places[at]
+        if not states:
+            continue
+        for end, ids, weight, piece in lexicon.arcs(text, at):
+            target = places[end]
+            for last, (sofar, *_) in states.items():
+                step = ONE if piece is None else neighbours.weight(last, piece)
+                total = times(times(sofar, weight), step)
+                old = target[piece][0] if piece in target else ZERO
+                if total < old and plus(total, old) == total:
+                    target[piece] = total, at, last, ids
+    state, (total, *_) = min(places[n].items(), key=lambda x: x[1][0])
+    out: list[tuple[int, ...]] = []
+    at = n
+    while at > 0:
+        _, at_before, before, ids = places[at][state]
+        out.append(ids)
+        at, state = at_before, before
+    return total, [i for ids in reversed(out) for i in ids]
+
+
+class PieceTransducer:
+    def __init__(self, path: str | None = None) -> None:
+        from silofd import _tokenizer_assets
+        import sentencepiece
+
+        path = path or _tokenizer_assets.path(MODEL)
+        sp = sentencepiece.SentencePieceProcessor(model_file=path)
+        with open(path, "rb") as f:
+            self.spec = NormaliserSpec.read(f.read())
+        self.normaliser = Normaliser.compile(self.spec)
+        n = sp.get_piece_size()
+        spelling = [sp.id_to_piece(i) for i in range(n)]
+        self.byte_of = {i: int(spelling[i][3:5], 16) for i in range(n) if sp.is_byte(i)}
+        self.lexicon = Lexicon(byte_ids={b: i for i, b in self.byte_of.items()})
+        silent = {i for i in range(n) if sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i)}
+        score: dict[str, float] = {}
+        self.joined: set[str] = set()  # characters that stand side by side in some piece
+        for i, piece in enumerate(spelling):
+            if i in silent or i in self.byte_of:
                 continue
-            node, end = self.trie.get(chunk[at]), at + 1
-            if node is None or None not in node:
-                last[end], before[end] = -2, at
-            while node is not None:
-                piece = node.get(None)
-                if piece is not None and last[end] is None:
-                    if a >= 0:
-                        ok = stable.get(a * width + piece)
-                        if ok is None:
-                            ok = self.may_follow(a, piece)
-                    if a < 0 or ok:
-                        last[end], before[end] = piece, at
-                if end == n:
-                    break
-                node, end = node.get(chunk[end]), end + 1
-        out: list[int] = []
-        at = n
-        while at > 0:
-            start = before[at]
-            if last[at] == -2:
-                out += [self.byte_ids[b] for b in reversed(chunk[start:at].encode("utf-8", "surrogatepass"))]
-            else:
-                out.append(last[at])
-            at = start
-        out.reverse()
-        return out
+            if re.search(f"[^{BLANK}]{BLANK}", piece):
+                raise ValueError(f"piece {piece!r} crosses a chunk border")
+            score[piece] = sp.get_score(i)
+            self.lexicon.add(piece, i, -score[piece])
+            self.joined.update(a + b for a, b in pairwise(piece))
+        self.neighbours = Neighbours(spelling, score)
+        self.written = [b"" if i in silent else bytes([self.byte_of[i]]) if i in self.byte_of else spelling[i].encode() for i in range(n)]
+        self.solved: dict[str, list[int]] = {}
+        self.chunks: dict[str, list[int]] = {}
 
     def parts(self, chunk: str) -> list[str]:
         """Cut where no piece holds the two characters side by side: nothing merges across such a place."""
@@ -140,11 +254,13 @@ class PieceTransducer:
         out.append(chunk[start:])
         return out
 
-    def chunk(self, chunk: str) -> list[int]:
+    def chunk(self, raw: str, state: int) -> list[int]:
+        """The ids of one chunk of raw text, which the normaliser meets in the given state."""
         out, known = [], self.solved
-        for part in self.parts(chunk):
+        text = self.normaliser.run(raw, state)
+        for part in self.parts(text) if text else []:
             if (ids := known.get(part)) is None:
-                ids = known[part] = self.shortest_path(part)
+                ids = known[part] = shortest_path(part, self.lexicon, self.neighbours)[1]
             out += ids
         return out
 
@@ -153,22 +269,18 @@ class PieceTransducer:
         if len(known) > CACHE_CHUNKS:
             known.clear()
             self.solved.clear()
-        if len(self.stable) > CACHE_PAIRS:
-            self.stable.clear()
-        found = _CHUNKS.findall(self.normalise(text or ""))
-        for chunk in set(found).difference(known):
-            known[chunk] = self.chunk(chunk)
-        return list(chain.from_iterable(map(known.__getitem__, found)))
+        if len(self.neighbours.known) > CACHE_PAIRS:
+            self.neighbours.known.clear()
+        found = _CHUNKS.findall(text or "")
+        if not found:
+            return []
+        for raw in set(found[1:]).difference(known):
+            known[raw] = self.chunk(raw, 1)
+        return self.chunk(found[0], 0) + list(chain.from_iterable(map(known.__getitem__, found[1:])))
 
     def decode(self, ids: list[int]) -> str:
-        out: list[bytes] = []
-        for i in ids:
-            if i in self.byte_of:
-                out.append(bytes([self.byte_of[i]]))
-            elif i not in self.silent:
-                out.append(self.spelling[i].encode())
-        text = b"".join(out).decode("utf-8", "replace").replace(BLANK, " ")
-        return text[1:] if text.startswith(" ") else text
+        text = b"".join(map(self.written.__getitem__, ids)).decode("utf-8", "replace").replace(BLANK, " ")
+        return text[1:] if self.spec.dummy_prefix and text.startswith(" ") else text
 
 
 @lru_cache(1)
@@ -205,14 +317,16 @@ def round_trip(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     @per_task
     def factory():
         machine = transducer(model)
+        is_byte = np.zeros(len(machine.written), bool)
+        is_byte[list(machine.byte_of)] = True
 
         def work(ids: list, texts: list) -> dict[str, list]:
-            found = [machine.encode(t) for t in texts]
+            found = [np.array(machine.encode(t), "<u4") for t in texts]
             return {
                 id_col: ids,
                 "n_pieces": [len(f) for f in found],
-                "n_byte_pieces": [sum(i in machine.byte_of for i in f) for f in found],
-                "ids_crc32": [zlib.crc32(np.array(f, "<u4").tobytes()) for f in found],
+                "n_byte_pieces": [int(is_byte[f].sum()) for f in found],
+                "ids_crc32": [zlib.crc32(f.tobytes()) for f in found],
                 "restored": [machine.decode(f) == (t or "") for f, t in zip(found, texts, strict=True)],
             }
 

@@ -180,6 +180,55 @@ def test_sentencepiece_is_the_library(spark, sf):
         assert machine.decode(ids) == t.replace("▁", " ")
 
 
+def test_sentencepiece_path_weights():
+    """The least path by the semiring is the least of all paths, weighed one by one."""
+    m = sentencepieces.PieceTransducer()
+
+    def paths(text, at=0, last=None):
+        if at == len(text):
+            yield 0.0, []
+            return
+        for end, ids, weight, piece in m.lexicon.arcs(text, at):
+            step = 0.0 if piece is None or last is None else m.neighbours.weight(last, piece)
+            for rest, tail in paths(text, end, piece):
+                yield weight + step + rest, [*ids, *tail]
+
+    rnd = random.Random(6)
+    texts = ["▁the", "▁other", "aa", "aaaaa", "é😀x", "日", "\ud800", "▁▁▁", *("▁" + "".join(rnd.choice("ehtionr") for _ in range(6)) for _ in range(25))]
+    for text in texts:
+        every = sorted(paths(text), key=lambda p: p[0])
+        finite = [p for p in every if p[0] < sentencepieces.ZERO]
+        weight, ids = sentencepieces.shortest_path(text, m.lexicon, m.neighbours)
+        assert (weight, ids) == finite[0] and len(finite) == 1  # one segmentation has stable neighbours only
+        scores = sum(-m.neighbours.score[m.neighbours.spelling[i]] for i in ids if i not in m.byte_of)
+        assert weight == scores + sentencepieces.BYTE_WEIGHT * sum(i in m.byte_of for i in ids)
+    assert len(list(paths("aaaaa"))) > 3  # there was something to choose from
+
+
+def test_sentencepiece_keeps_the_better_of_two_states():
+    """A toy lexicon without neighbours to forbid: the least sum wins, and a byte arc does not displace a piece that ends there too."""
+    lex = sentencepieces.Lexicon(byte_ids={b: b for b in range(256)})
+    for piece, (spelling, weight) in enumerate((("a", 5.0), ("ab", 9.0), ("bc", 1.0), ("b", 3.0), ("c", 3.0), ("ax", 2.0)), 300):
+        lex.add(spelling, piece, weight)
+    free = sentencepieces.Neighbours([""] * 400, {}, {a * 400 + b: 0.0 for a in range(300, 306) for b in range(300, 306)})
+    assert sentencepieces.shortest_path("abc", lex, free) == (6.0, [300, 302])
+    assert sentencepieces.shortest_path("ax", lex, free) == (2.0, [305])
+    barred = sentencepieces.Neighbours([""] * 400, {}, free.known | {300 * 400 + 302: sentencepieces.ZERO})
+    assert sentencepieces.shortest_path("abc", lex, barred) == (11.0, [300, 303, 304])
+
+
+def test_normaliser_is_read_from_the_model():
+    m = sentencepieces.PieceTransducer()
+    assert m.spec == sentencepieces.NormaliserSpec(b"", True, False, True)
+    sp = sentencepiece.SentencePieceProcessor(model_file=_tokenizer_assets.path(sentencepieces.MODEL))
+    for t in (" a  b ", "", "x", "  "):
+        assert (m.normaliser.run(t, 0) if t else "") == sp.normalize(t)
+    tight = sentencepieces.Normaliser.compile(sentencepieces.NormaliserSpec())
+    assert tight.run("  a  b c ", 0) == "▁a▁b▁c"
+    with pytest.raises(ValueError):
+        sentencepieces.Normaliser.compile(sentencepieces.NormaliserSpec(b"x"))
+
+
 def test_sentencepiece_columns(spark):
     df = spark.createDataFrame([(1, "Hello  world\n"), (2, None), (2, None), (None, "x")], "doc_id long, text string").withColumn("pieces", F.lit("clash"))
     coded = sentencepieces.encode(df)
