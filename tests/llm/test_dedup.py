@@ -40,23 +40,56 @@ def test_exact_empty(spark):
     assert exactdedup.dedup(df).count() == 0 and exactdedup.without_copies(df).count() == 0
 
 
-def test_exact_state_grows_over_batches_and_restarts(spark):
+def verdicts(op):
+    rows = op.classes().select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), F.lower(F.hex("digest")).alias("h")).collect()
+    return sorted(str(tuple(r)) for r in rows)
+
+
+def test_exact_state_grows_over_batches_and_restarts(spark, monkeypatch):
+    monkeypatch.setattr(exactdedup, "COMPACT_EVERY", 2)
     rnd = random.Random(2)
     rows = [(i, rnd.choice(["a", "b ", " b", "c c", None]) if i % 2 else f"t{i % 7}") for i in range(80)]
-    op = exactdedup.StreamingDedup(spark, files_per_batch=1)
+    op = exactdedup.StreamingDedup(spark)
     for at in range(0, 80, 30):
         op.add(spark.createDataFrame(rows[at : at + 30], "doc_id long, text string"))
         op.resume()  # nothing new: no change
     again = exactdedup.StreamingDedup(spark, op.home)
-    got = again.ledger().join(again.groups(), "digest").select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), F.lower(F.hex("digest")).alias("h")).collect()
-    assert sorted(str(tuple(r)) for r in got) == brute_exact(rows)
-
-
-def test_full_bytes_are_compared(spark):
-    df = spark.createDataFrame([(1, "abc"), (2, "abd"), (3, "x")], "doc_id long, text string")
-    assert exactdedup.differing(df).count() == 0
-    weak = exactdedup.differing(df, digest=lambda plain: plain[:2])
-    assert [bytes(r[0]) for r in weak.collect()] == [b"ab"]
+    assert again._numbers("compacted") and verdicts(again) == brute_exact(rows)
+    # each locator leads to a text with its digest
+    found = {r["digest"]: bytes(r["plain"]) for r in again.located().collect()}
+    assert {hashlib.sha256(v).digest() for v in found.values()} == {bytes(k) for k in found} == {hashlib.sha256(exactdedup.normalised(t)).digest() for _, t in rows}
+
+
+def collides(spark, home=None):
+    """An operator whose digest is the first two bytes."""
+    return exactdedup.StreamingDedup(spark, home, digest=lambda plain: plain[:2])
+
+
+def test_full_bytes_are_compared_within_a_batch(spark):
+    op = collides(spark)
+    with pytest.raises(exactdedup.DigestCollision, match=b"ab".hex()):
+        op.add(spark.createDataFrame([(1, "abc"), (2, "abd"), (3, "x")], "doc_id long, text string"))
+    assert op.state().count() == 0  # nothing of the batch is used
+    with pytest.raises(exactdedup.DigestCollision):
+        op.resume()
+
+
+def test_full_bytes_are_compared_with_earlier_batches(spark):
+    op = collides(spark)
+    op.add(spark.createDataFrame([(1, "ab c"), (2, "x"), (3, "yz")], "doc_id long, text string"))
+    op.add(spark.createDataFrame([(4, "abc"), (5, "y z"), (6, "q")], "doc_id long, text string"))  # equal bytes: no collision
+    before = verdicts(op)
+    again = collides(spark, op.home)
+    with pytest.raises(exactdedup.DigestCollision, match=b"ab".hex()):
+        again.add(spark.createDataFrame([(7, "abd")], "doc_id long, text string"))
+    assert len(before) == 6 and {r["digest"]: r["group_size"] for r in again.groups().collect()} == {b"ab": 2, b"x": 1, b"yz": 2, b"q": 1}
+
+
+def test_hot_digest_is_not_one_task(spark):
+    df = spark.range(9000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 3 == 0, F.lit("copy")).otherwise(F.col("id").cast("string")).alias("text"))
+    got = exactdedup.dedup(df)
+    assert "BroadcastHashJoin" in got._jdf.queryExecution().toString()
+    assert got.where("group_size = 3000 AND keep_id = 0").count() == 3000 and got.where("kept").count() == 6001
 
 
 def brute_fingerprint(text):
