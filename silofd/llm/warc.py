@@ -1,7 +1,7 @@
 """WARC archives: write records with digest-based revisits, segment long ones, read back with reassembly.
 
-Writing. Payload digests are computed where pages lie; per digest the largest page id is the response and the others
-revisit it. A block longer than ``segment_bytes`` becomes a first segment and ``continuation`` records. Payloads travel
+Writing. Payloads are equal when their SHA-256 digests are; of equal ones the record of the largest page id is the response and the
+others revisit it. A block longer than ``segment_bytes`` becomes a first segment and ``continuation`` records. Payloads travel
 in chunked transfer framing. Records go through Spark's text writer (CRLF CRLF ends each record, its last
 byte being the writer's line end), so archives can lie on any file system that Spark writes.
 
@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_map, require, scratch
+from .common import arrow_map, join_by_key, marks, require, scratch, with_mark, written
 
 MIN_BYTES = 0
 SEGMENT_BYTES = 1536
@@ -109,27 +109,28 @@ def page_records(page_id: object, url: str | None, payload: bytes, digest: str,
 
 
 def write_archives(pages: DataFrame, path: str, min_bytes: int = MIN_BYTES, segment_bytes: int = SEGMENT_BYTES, records_per_file: int = RECORDS_PER_FILE) -> None:
-    """Write every page as WARC records into text-codec gzip files under ``path``."""
+    """Write every page as WARC records into text-codec gzip files under ``path``. Pages whose payload may have a twin, told by a
+    bitmap of bounded size, meet the group of their payload; all others are written where they lie."""
     require(pages, "page_id", "url", "html")
-    kind = pages.schema["page_id"].dataType.simpleString()
-
-    def digests(ids: list, htmls: list) -> dict[str, list]:
-        plain = [(h or "").encode("utf-8", "surrogatepass") for h in htmls]
-        return {"page_id": ids, "digest": [payload_digest(p) for p in plain], "n": [len(p) for p in plain]}
-
-    def bodies(ids: list, urls: list, htmls: list) -> dict[str, list]:
-        return digests(ids, htmls) | {"url": urls, "html": htmls}
-
-    groups = arrow_map(pages, ["page_id", "html"], f"page_id {kind}, digest string, n long", digests)
-    groups = groups.where(F.col("n") >= min_bytes).groupBy("digest").agg(F.max("page_id").alias("keep_id"), F.count(F.lit(1)).alias("copies")).where("copies > 1")
-    whole = arrow_map(pages, ["page_id", "url", "html"], f"page_id {kind}, digest string, n long, url string, html string", bodies)
-    planned = whole.join(groups, "digest", "left").select("page_id", "url", "html", "digest", "keep_id", (F.col("copies").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("keep_id"))).alias("revisit"))
-
-    def records(ids: list, urls: list, htmls: list, hashes: list, keeps: list, revisits: list) -> dict[str, list]:
-        rows = [r for i, u, h, d, k, v in zip(ids, urls, htmls, hashes, keeps, revisits, strict=True) for r in page_records(i, u, (h or "").encode("utf-8", "surrogatepass"), d, k, v, segment_bytes)]
+    whole = pages.select("page_id", "url", "html").withColumn("key", F.unhex(F.sha2(F.coalesce("html", F.lit("")).cast("binary"), 256)))
+    sizes = whole.select("page_id", "key", F.coalesce(F.octet_length("html"), F.lit(0)).alias("n")).where(F.col("n") >= min_bytes)
+    groups = sizes.groupBy("key").agg(F.max("page_id").alias("keep_id"), F.count(F.lit(1)).alias("copies")).where("copies > 1")
+    groups = written(groups, "warc-groups")
+    total = groups.agg(F.sum("copies")).first()[0] or 0
+    flagged = with_mark(whole, marks(groups, "key"), "key")
+    twins = join_by_key(flagged.where("marked"), groups, "key", "copies", total, "left")
+    alone = flagged.where("NOT marked").select("*", F.lit(None).cast(pages.schema["page_id"].dataType).alias("keep_id"), F.lit(None).cast("long").alias("copies"))
+    revisit = F.col("copies").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("keep_id"))
+    planned = alone.unionByName(twins).select("page_id", "url", "html", "keep_id", revisit.alias("revisit"))
+
+    def records(ids: list, urls: list, htmls: list, keeps: list, revisits: list) -> dict[str, list]:
+        rows = []
+        for i, u, h, k, v in zip(ids, urls, htmls, keeps, revisits, strict=True):
+            payload = (h or "").encode("utf-8", "surrogatepass")
+            rows += page_records(i, u, payload, payload_digest(payload), k, v, segment_bytes)
         return {"value": [r[:-1] for r in rows]}
 
-    lines = arrow_map(planned, ["page_id", "url", "html", "digest", "keep_id", "revisit"], "value binary", records)
+    lines = arrow_map(planned, ["page_id", "url", "html", "keep_id", "revisit"], "value binary", records)
     lines.select(F.col("value").cast("string")).write.option("maxRecordsPerFile", records_per_file).option("compression", "gzip").option("lineSep", "\n").text(path)
 
 
@@ -195,7 +196,7 @@ PAGE = "page_id string, payload_bytes long, payload_digest string, record_type s
 
 def read_archives(spark: SparkSession, path: str, with_payload: bool = False) -> DataFrame:
     """One row per archived page: PAGE (payload null unless asked for; null for revisits)."""
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("content")
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("content")  # read and inflated once
     columns = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "payload", "origin", "number", "total"]
     schema = pa.schema([("page_id", pa.string()), ("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("record_type", pa.string()), ("refers_to", pa.string()), ("payload", pa.binary()), ("origin", pa.string()), ("number", pa.int32()), ("total", pa.int64())])
 
@@ -213,52 +214,50 @@ def read_archives(spark: SparkSession, path: str, with_payload: bool = False) ->
     def batch_of(rows: list[tuple]) -> pa.RecordBatch:
         return pa.RecordBatch.from_pydict(dict(zip(columns, map(list, zip(*rows, strict=True)), strict=True)), schema=schema)
 
-    def parsed(segments: bool) -> DataFrame:
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for content in batch.column(0):
-                    data, rows = unzipped(content.as_py()), []
-                    for headers, block in parse(data):
-                        if ("WARC-Segment-Number" in headers) is segments:
-                            rows.append(row(headers, block))
-                        if len(rows) >= 512:
-                            yield batch_of(rows)
-                            rows = []
-                    if rows:
+    def parsed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for content in batch.column(0):
+                rows = []
+                for headers, block in parse(unzipped(content.as_py())):
+                    rows.append(row(headers, block))
+                    if len(rows) >= 512:
                         yield batch_of(rows)
+                        rows = []
+                if rows:
+                    yield batch_of(rows)
 
-        return files.mapInArrow(run, f"{PAGE}, origin string, number int, total long")
-
-    def whole(parts: list[dict]) -> tuple:
+    def whole(parts: list[dict]) -> list[tuple]:
+        """The pages of one origin; a page written twice has two equal sets of segments."""
         total = next((r["total"] for r in parts if r["total"] is not None), None)
         block = reassemble([r["number"] for r in parts], [r["payload"] for r in parts], total)
         first = [r for r in parts if r["number"] == 1]
         digest = first[0]["payload_digest"]
         payload = _decoded(block, digest)
-        return len(first), (_page_of(parts[0]["origin"]), len(payload), digest, "response", None, payload if with_payload else None, None, None, None)
+        return [(_page_of(parts[0]["origin"]), len(payload), digest, "response", None, payload if with_payload else None, None, None, None)] * len(first)
 
     def join_segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, rows = [], []
         for batch in batches:
             for r in batch.to_pylist():
                 if held and held[0]["origin"] != r["origin"]:
-                    copies, row = whole(held)
-                    rows += [row] * copies
+                    rows += whole(held)
                     held = []
-                held.append(r)
+                if r["number"] is None:
+                    rows.append(tuple(r[c] for c in columns))
+                else:
+                    held.append(r)
                 if len(rows) >= 512:
                     yield batch_of(rows).select(columns[:6])
                     rows = []
         if held:
-            copies, row = whole(held)
-            rows += [row] * copies
+            rows += whole(held)
         if rows:
             yield batch_of(rows).select(columns[:6])
 
-    single = parsed(segments=False).select(*columns[:6])
-    segments = parsed(segments=True).select("payload_digest", "payload", "origin", "number", "total")
-    joined = segments.repartition("origin").sortWithinPartitions("origin", "number").mapInArrow(join_segments, PAGE)
-    return single.union(joined)
+    records = files.mapInArrow(parsed, f"{PAGE}, origin string, number int, total long")
+    # whole records have no origin to meet at: they are dealt evenly
+    spread = F.coalesce("origin", F.concat_ws("|", "page_id", "payload_digest", "record_type", "refers_to"))
+    return records.withColumn("_at", spread).repartition("_at").sortWithinPartitions("origin", "number").drop("_at").mapInArrow(join_segments, PAGE)
 
 
 def archived(pages: DataFrame, path: str | None = None, min_bytes: int = MIN_BYTES) -> DataFrame:
