@@ -1,13 +1,14 @@
 """URL filter: a trie over reversed host labels, each host node holding a second trie over path text cut at
-slashes; the longest rule wins (more host labels first, then the longer path).
+slashes; of the rules that fit, the one with the longest text (host and path together) wins, of two equally long ones
+that with the longer host.
 
 Semantics. A rule fits its host and every subdomain when the url's path starts with the rule's path; a last
 path segment without a closing slash is a prefix. A null url, or one without ``://``, has an empty host and
 path and fits no rule. Hosts compare with A-Z lower-cased, ports and user info as written. Two rules for the same host and
-path must agree. Repeated rows give repeated rows; other columns are not read.
+path must agree, whatever the number of rules. Repeated rows give repeated rows; other columns are not read.
 
-Size. The trie is shipped inside the task closure only up to ``MAX_BROADCAST_RULES`` rules; beyond it
-``judge`` takes ``judge_by_join``, an equi-join on the host suffix, whose result is the same.
+Size. A trie is shipped inside a task's closure only up to ``block_rules`` rules. A longer list is cut into blocks, each a trie and a
+pass of its own over the rows, which carry the best rule so far; the verdicts are the same.
 """
 
 from __future__ import annotations
@@ -15,11 +16,10 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from .common import arrow_map
 
-MAX_BROADCAST_RULES = 200_000
+BLOCK_RULES = 200_000
 DEFAULT_VERDICT = "allow"
 
 
@@ -40,6 +40,10 @@ class Rule:
     def text(self) -> str:
         return self.host + self.path
 
+    @property
+    def rank(self) -> tuple[int, int]:
+        return len(self.text), len(self.host)
+
 
 def split_url(url: str | None) -> tuple[str, str]:
     """Host (A-Z lower-cased) and path of a url, by the first ``://``."""
@@ -66,9 +70,7 @@ class RuleTrie:
             *whole, tail = rule.path[1:].split("/")
             for segment in whole:
                 node = node.setdefault(segment, {})
-            ends = node.setdefault(False, {})
-            if ends.setdefault(tail, rule).verdict != rule.verdict:
-                raise ValueError(f"contradicting rules for {rule.text}")
+            node.setdefault(False, {})[tail] = rule
 
     @staticmethod
     def _in_path(node: dict, path: str) -> Rule | None:
@@ -91,44 +93,43 @@ class RuleTrie:
         for label in reversed(host.split(".")):
             if (node := node.get(label)) is None:
                 break
-            if (paths := node.get(None)) and (rule := self._in_path(paths, path)):
+            if (paths := node.get(None)) and (rule := self._in_path(paths, path)) and (best is None or rule.rank > best.rank):
                 best = rule
         return best
 
 
-def judge(pages: DataFrame, rules: list[Rule], id_col: str = "page_id", url_col: str = "url", default: str = DEFAULT_VERDICT) -> DataFrame:
-    """One row per page: id, host, path, rule (text or null), verdict."""
-    if len(rules) > MAX_BROADCAST_RULES:
-        table = pages.sparkSession.createDataFrame([(r.verdict, r.host, r.path) for r in rules], "verdict string, host string, path string")
-        return judge_by_join(pages, table, id_col, url_col, default)
-    trie = RuleTrie(rules)
+def agreed(rules: list[Rule]) -> list[Rule]:
+    """The distinct rules; raises when two of them contradict each other."""
+    said: dict[tuple[str, str], Rule] = {}
+    for rule in rules:
+        if said.setdefault((rule.host, rule.path), rule).verdict != rule.verdict:
+            raise ValueError(f"contradicting rules for {rule.text}")
+    return list(said.values())
 
-    def work(ids: list, urls: list) -> dict[str, list]:
-        parts = [split_url(u) for u in urls]
-        found = [trie.match(h, p) for h, p in parts]
-        return {
-            id_col: ids,
-            "host": [h for h, _ in parts],
-            "path": [p for _, p in parts],
-            "rule": [r.text if r else None for r in found],
-            "verdict": [r.verdict if r else default for r in found],
-        }
 
+def judge(pages: DataFrame, rules: list[Rule], id_col: str = "page_id", url_col: str = "url", default: str = DEFAULT_VERDICT, block_rules: int = BLOCK_RULES) -> DataFrame:
+    """One row per page: id, host, path, rule (text or null), verdict."""
+    rules = agreed(rules)
     kind = pages.schema[id_col].dataType.simpleString()
-    return arrow_map(pages, [id_col, url_col], f"{id_col} {kind}, host string, path string, rule string, verdict string", work)
-
-
-def judge_by_join(pages: DataFrame, rules: DataFrame, id_col: str = "page_id", url_col: str = "url", default: str = DEFAULT_VERDICT) -> DataFrame:
-    """The same verdicts for rule tables of any size: distinct (host, path) pairs meet the rules on their host suffixes."""
-    rest = F.substring_index(F.regexp_extract(url_col, r"(?s)^.*?://(.*)$", 1), "?", 1)
-    rest = F.substring_index(rest, "#", 1)
-    host = F.translate(F.regexp_extract(rest, r"(?s)^([^/]*)", 1), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    parts = pages.select(F.col(id_col), F.coalesce(host, F.lit("")).alias("host"), F.coalesce(F.regexp_extract(rest, r"(?s)^[^/]*(.*)$", 1), F.lit("")).alias("path"))
-    labels = F.split("host", r"\.")
-    suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
-    probe = parts.select("host", "path").distinct().withColumn("suffix", F.explode(suffixes))
-    r = rules.select(F.col("host").alias("suffix"), F.col("path").alias("rule_path"), F.col("verdict").alias("said"))
-    hits = probe.join(r, "suffix").where(F.expr("startswith(path, rule_path)"))
-    rank = F.struct(F.size(F.split("suffix", r"\.")), F.length("rule_path"))
-    best = hits.groupBy("host", "path").agg(F.max_by(F.struct(F.concat("suffix", "rule_path").alias("rule"), F.col("said").alias("said")), rank).alias("b"))
-    return parts.join(best, ["host", "path"], "left").select(id_col, "host", "path", F.col("b.rule").alias("rule"), F.coalesce("b.said", F.lit(default)).alias("verdict"))
+    schema = f"{id_col} {kind}, host string, path string, rule string, verdict string, rank_text int, rank_host int"
+
+    def split(ids: list, urls: list) -> dict[str, list]:
+        parts = [split_url(u) for u in urls]
+        none = [None] * len(ids)
+        return {id_col: ids, "host": [h for h, _ in parts], "path": [p for _, p in parts], "rule": none, "verdict": [default] * len(ids), "rank_text": none, "rank_host": none}
+
+    def block(trie: RuleTrie):
+        def work(ids: list, hosts: list, paths: list, texts: list, verdicts: list, *ranks: list) -> dict[str, list]:
+            out = {id_col: ids, "host": hosts, "path": paths, "rule": list(texts), "verdict": list(verdicts), "rank_text": list(ranks[0]), "rank_host": list(ranks[1])}
+            for k, (host, path, a, b) in enumerate(zip(hosts, paths, *ranks, strict=True)):
+                if (rule := trie.match(host, path)) and (a is None or rule.rank > (a, b)):
+                    out["rule"][k], out["verdict"][k] = rule.text, rule.verdict
+                    out["rank_text"][k], out["rank_host"][k] = rule.rank
+            return out
+
+        return work
+
+    judged = arrow_map(pages, [id_col, url_col], schema, split)
+    for at in range(0, len(rules), block_rules):
+        judged = arrow_map(judged, judged.columns, schema, block(RuleTrie(rules[at : at + block_rules])))
+    return judged.drop("rank_text", "rank_host")

@@ -75,7 +75,7 @@ def test_tag_lines():
     assert set(r[5].split(",")) == {"mit", "apache-2.0", "isc"} and r[7] == ["(MIT OR Apache-2.0) AND ISC"] and r[8] == 1
 
 
-RULES = [urlfilter.Rule.parse(*r) for r in (("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/"), ("block", "a.b.org/"), ("allow", "org/es/x/y"))]
+RULES = [urlfilter.Rule.parse(*r) for r in (("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/"), ("block", "a.b.org/"), ("allow", "org/es/x/y"), ("block", "a.org/es/"), ("allow", "b.org/es/x/"))]
 
 
 def brute_judge(url):
@@ -84,25 +84,28 @@ def brute_judge(url):
         rest = re.split(r"[?#]", url.split("://", 1)[1])[0]
         host, path = re.sub("[A-Z]", lambda m: m[0].lower(), re.match("[^/]*", rest)[0]), rest[len(re.match("[^/]*", rest)[0]) :]
     fit = [r for r in RULES if (host == r.host or host.endswith("." + r.host)) and path.startswith(r.path)]
-    best = max(fit, key=lambda r: (r.host.count("."), len(r.path)), default=None)
+    best = max(fit, key=lambda r: (len(r.host + r.path), len(r.host)), default=None)
     return host, path, best and best.text, best.verdict if best else "allow"
 
 
-def test_url_filter_both_ways(spark):
+def test_url_filter_in_one_and_in_many_blocks(spark):
     rnd = random.Random(3)
     urls = [None, "", "no scheme/x", "http://", "http://org", "http://org/", "HTTP://WWW.Example.ORG/ES/", "http://xorg/es/", "http://example.org/en/1?x#y", "http://example.org#/es/", "x://y://z", "http://a.org:80/"]
     urls += [f"https://{rnd.choice(['', 'www.', 'a.b.', 'A.'])}{rnd.choice(['example.org', 'org', 'com', 'x.com', 'net', 'Example.com'])}{rnd.choice(['', '/', '/es/', '/es', '/es/x/yz', '/en/12', '/en/', '/fr/a', '/de/b'])}{rnd.choice(['', '?q=://', '#top'])}" for _ in range(150)]
     df = spark.createDataFrame([(i, u) for i, u in enumerate(urls)], "page_id long, url string").withColumn("host", F.lit("clash"))
     got = {r["page_id"]: tuple(r)[1:] for r in urlfilter.judge(df, RULES).collect()}
     assert got == {i: brute_judge(u) for i, u in enumerate(urls)}
-    table = spark.createDataFrame([(r.verdict, r.host, r.path) for r in RULES], "verdict string, host string, path string")
-    assert got == {r["page_id"]: tuple(r)[1:] for r in urlfilter.judge_by_join(df, table).collect()}
+    assert got == {r["page_id"]: tuple(r)[1:] for r in urlfilter.judge(df, RULES, block_rules=2).collect()}
     assert urlfilter.judge(df.limit(0), RULES).count() == 0
 
 
-def test_url_rules_must_agree():
-    with pytest.raises(ValueError):
-        urlfilter.RuleTrie([urlfilter.Rule.parse("allow", "org/"), urlfilter.Rule.parse("block", "org/")])
+def test_url_rules_must_agree(spark):
+    rules = [urlfilter.Rule.parse("allow", "org/"), urlfilter.Rule.parse("allow", "com/"), urlfilter.Rule.parse("block", "org/")]
+    for block_rules in (1, 2, 1000):
+        with pytest.raises(ValueError):
+            urlfilter.judge(spark.createDataFrame([(1, "http://a")], "page_id long, url string"), rules, block_rules=block_rules)
+    same = urlfilter.judge(spark.createDataFrame([(1, "http://a.org/")], "page_id long, url string"), rules[:1] * 3, block_rules=1)
+    assert same.first()["rule"] == "org/"
 
 
 def brute_quality(text):
@@ -200,6 +203,44 @@ def test_toxicity_learns(spark, odd, empty):
     assert {r["score"] for r in toxicity.score(bent, none).collect()} == {0.0}
 
 
+def brute_score(text, model):
+    """The score from its definition: no automaton, no trie, no cache."""
+    found = (text or "").lower().split()
+    values = []
+    for at, token in enumerate(found):
+        word = token if token.isalpha() else re.sub(r"^\W+|[\W_]+$", "", token)
+        stems = [word[:k] for k in range(len(word), 0, -1) if word[:k] in model.weights]
+        near = sorted(e for e in model.fuzzy if distance_at_most_one(word, e[:-1]))
+        entry, share = (word + "$", 1.0) if word + "$" in model.weights else (stems[0], 1.0) if stems else (near[0], toxicity.FUZZY_SHARE) if near else (None, 0.0)
+        if entry and word:
+            values.append(model.weights[entry] * share * toxicity.context(found, at))
+    x = [max(values, default=0.0), toxicity.math.log1p(sum(values)), toxicity.math.log1p(100 * sum(values) / max(len(found), 1))]
+    return 1 / (1 + toxicity.math.exp(-model.intercept - sum(a * b for a, b in zip(model.coefficients, x, strict=True))))
+
+
+def test_toxicity_score_is_brute_force(spark):
+    """Whole scores, for a model learnt on the given tables; and a fit repeats itself."""
+    big = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{big}/documents.parquet"), spark.read.parquet(f"{big}/labels.parquet")
+    model = toxicity.fit(docs, labels)
+    again = toxicity.fit(docs.repartition(7), labels.repartition(3))
+    assert (model.weights, model.fuzzy, model.coefficients, model.intercept) == (again.weights, again.fuzzy, again.coefficients, again.intercept)
+    assert model.weights
+    rnd = random.Random(12)
+    entries = sorted(e.removesuffix("$") for e in model.weights)
+    bent = []
+    for i in range(150):
+        words = [rnd.choice(["you", "said", '"', "the", "walk", rnd.choice(entries)]) for _ in range(12)]
+        for k in range(0, 12, 3):  # one letter more, less or other
+            w, c = words[k], rnd.randrange(len(words[k]))
+            words[k] = rnd.choice([w[:c] + w[c + 1 :], w[:c] + "q" + w[c:], w[:c] + "q" + w[c + 1 :]]) or "x"
+        bent.append((10**6 + i, " ".join(words)))
+    rows = [tuple(r) for r in docs.select("doc_id", "text").limit(120).collect()] + bent + [(None, None), (10**7, " ")]
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(spark.createDataFrame(rows, "doc_id long, text string"), model).collect()}
+    for i, text in rows:
+        assert got[i] == pytest.approx(brute_score(text, model), abs=1e-9)
+
+
 def test_held_out_fold(spark):
     got = {r["doc_id"]: r["h"] for r in spark.range(50).select(F.col("id").alias("doc_id"), toxicity.held_out("id").alias("h")).collect()}
     assert got == {i: toxicity.zlib.crc32(str(i).encode()) % 5 == 0 for i in range(50)}
