@@ -65,7 +65,7 @@ class MarkedTurns:
 @dataclass(frozen=True)
 class Located:
     output: str
-    spans: list[tuple[int, int, int, int]]  # of each turn: span start and end, its text's start and end
+    spans: list[tuple[int, int, int, int]]  # of each turn: span start and end, its text's start and end; -1 where the text is not in the output
     rewrites_history: bool
 
 
@@ -139,7 +139,16 @@ def format_conversations(conversations: DataFrame, template: Template | None = N
     return ordered.select("conv_id", "role", "text").mapInArrow(run, struct)
 
 
-def loss_mask(formatted: DataFrame, role: str = "assistant") -> DataFrame:
-    """Adds ``loss``: the character ranges whose tokens are trained on, the texts of the given role."""
+def loss_mask(formatted: DataFrame, role: str = "assistant", unlocated: str = "raise") -> DataFrame:
+    """Adds ``loss``: the character ranges whose tokens are trained on, the texts of the given role. A text of that role which
+    the template left out or changed has no range: that raises, or with ``unlocated='skip'`` is counted in ``n_unlocated``."""
+    if unlocated not in ("raise", "skip"):
+        raise ValueError("unlocated is raise or skip")
     pairs = F.filter(F.arrays_zip("roles", "spans"), lambda x: x["roles"] == role)
-    return formatted.withColumn("loss", F.transform(pairs, lambda x: F.struct(x["spans"]["text_start"].alias("start"), x["spans"]["text_end"].alias("end"))))
+    found = F.filter(pairs, lambda x: x["spans"]["text_start"] >= 0)
+    ranges = F.transform(found, lambda x: F.struct(x["spans"]["text_start"].alias("start"), x["spans"]["text_end"].alias("end")))
+    missing = F.size(pairs) - F.size(found)
+    if unlocated == "skip":
+        return formatted.withColumns({"loss": ranges, "n_unlocated": missing})
+    told = F.raise_error(F.concat(F.lit("the output of conversation "), F.coalesce(F.col("conv_id").cast("string"), F.lit("null")), F.lit(f" lacks texts of {role}")))
+    return formatted.withColumn("loss", F.when(missing == 0, ranges).otherwise(told))

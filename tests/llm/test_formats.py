@@ -47,6 +47,20 @@ def test_rewriting_is_detected():
     assert [found.output[s[2] : s[3]] if s[2] >= 0 else None for s in found.spans] == ["q", None, "r"]
 
 
+def test_a_text_left_out_is_told(spark):
+    df = spark.createDataFrame([(1, 0, "user", "q"), (1, 1, "assistant", "gone"), (1, 2, "user", "r"), (2, 0, "assistant", "shown")], "conv_id long, turn long, role string, text string")
+
+    class Hides:  # a template of the test's own, pickled by value
+        def render(self, turns):
+            return "".join(f"[{r}] {x if k + 1 == len(turns) or r == 'user' else '...'}\n" for k, (r, x) in enumerate(turns))
+
+    formatted = chatformat.format_conversations(df, Hides())
+    with pytest.raises(Exception, match="conversation 1 lacks texts of assistant"):
+        chatformat.loss_mask(formatted).collect()
+    got = {r["conv_id"]: r for r in chatformat.loss_mask(formatted, unlocated="skip").collect()}
+    assert [(got[i]["n_unlocated"], len(got[i]["loss"])) for i in (1, 2)] == [(1, 0), (0, 1)]
+
+
 def test_conversations(spark):
     rows = [(1, 1, "assistant", "b"), (1, 0, "user", "a"), (2, 0, None, None), (None, 0, "user", "n"), (3, 0, "user", "same"), (3, 0, "user", "same"), (4, None, "system", "s"), (4, 0, "assistant", "x" * 200000)]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").withColumn("formatted", F.lit("clash"))
@@ -239,7 +253,8 @@ def test_sentencepiece_columns(spark):
 
 def test_pipeline_stages(spark, sf):
     import corpus_pipeline
-    from silofd.llm import exactdedup, quality, simhash, toxicity
+    from silofd.llm import exactdedup, quality, toxicity
+    from test_nearcopies import brute_stays
 
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     got = corpus_pipeline.run(spark, sf).collect()
@@ -256,20 +271,8 @@ def test_pipeline_stages(spark, sf):
         best[key] = min(best.get(key, (0, i)), (-len(t), i))
     stay = {i for _, i in best.values()}
     rows = sorted(r for r in rows if r[0] in stay)
-    fps, kept = [(i, simhash.fingerprint(t)) for i, t in rows], []
-    seen = set()
-    for i, f in fps:
-        if i in seen:
-            continue
-        kept.append(i)
-        queue = [f]
-        while queue:
-            g = queue.pop()
-            for j, h in fps:
-                if j not in seen and (g ^ h).bit_count() <= 3:
-                    seen.add(j)
-                    queue.append(h)
-    assert {r["doc_id"] for r in got} == set(kept)
+    kept = brute_stays(rows)
+    assert {r["doc_id"] for r in got} == kept
     tok = Tokenizer.from_file(_tokenizer_assets.path(packing.TOKENIZER))
     texts = dict(rows)
     assert sum(r["length"] for r in got) == sum(len(tok.encode(texts[i], add_special_tokens=False).ids) + 1 for i in kept)
