@@ -225,7 +225,8 @@ def training_rows(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str
         return {"sketch": [sketch(f) for f in found], "text": texts, "toxic": marks}
 
     sketched = arrow_map(rows, ["_text", "toxic"], "sketch long, text string, toxic int", digest)
-    return written(sketched.dropDuplicates(["sketch", "toxic"]).select("text", "toxic"), "toxicity-train")
+    # of near-copies always the same one, so that a repeated fit gives the same model
+    return written(sketched.groupBy("sketch", "toxic").agg(F.min("text").alias("text")).select("text", "toxic"), "toxicity-train")
 
 
 def count_features(rows: DataFrame) -> DataFrame:
@@ -344,7 +345,8 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
         total = sum(s * h["total"] for s, h in zip(scale, used, strict=True))
         x.append([max((s * h["most"] for s, h in zip(scale, used, strict=True)), default=0.0), math.log1p(total), math.log1p(100.0 * total / max(r["n"], 1))])
         y.append(r["toxic"])
-    coefficients, intercept = fit_logistic(np.array(x), np.array(y, float))
+    rows_in_order = np.array(sorted((*a, b) for a, b in zip(x, y, strict=True)), float)  # sums in one order, whatever the order of the tasks
+    coefficients, intercept = fit_logistic(rows_in_order[:, :-1], rows_in_order[:, -1])
     return Model(weights, fuzzy, coefficients, intercept)
 
 
