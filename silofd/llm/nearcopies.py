@@ -22,8 +22,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, written
-from .simhash import components, shingle_hashes
+from .common import arrow_map, join_by_key, written
+from .simhash import components, named, shingle_hashes
 
 WORDS = 5
 SIMILARITY = (4, 5)  # as a fraction, so that the check is one of whole numbers
@@ -193,21 +193,20 @@ def checked(pairs: DataFrame, vertices: DataFrame, docs: DataFrame, id_col: str,
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, component_id (smallest id reachable) of every row."""
     rows = written(ledger(docs, id_col, text_col), "near-ledger")
-    sets = rows.groupBy("v").agg(F.min("doc_id").alias("first_id"), *(F.min(c).alias(c) for c in ("place", *(f"w{k}" for k in range(LANES)))))
+    sets = rows.groupBy("v").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n"), *(F.min(c).alias(c) for c in ("place", *(f"w{k}" for k in range(LANES)))))
     sets = written(sets.withColumn("label", F.col("v")), "near-sets")
     met = written(candidates(sets), "near-pairs")
     edges = checked(met, sets, docs, id_col, text_col)
     labels = components(edges)
     crowd = met.where("more").select(F.col("a").alias("v")).union(met.where("more").select("b")).distinct()
     if crowd.limit(1).count():
-        named = sets.drop("label").join(crowd, "v").join(labels, "v", "left").withColumn("label", F.coalesce("label", "v"))
-        rest = written(candidates(named, every=True).join(met, ["a", "b"], "left_anti"), "near-rest")
+        met_again = sets.drop("label").join(crowd, "v").join(labels, "v", "left").withColumn("label", F.coalesce("label", "v"))
+        rest = written(candidates(met_again, every=True).join(met, ["a", "b"], "left_anti"), "near-rest")
         edges = edges.union(checked(rest, sets, docs, id_col, text_col))
         labels = components(edges)
-    named = sets.select("v", "first_id").join(labels, "v", "left").select("v", "first_id", F.coalesce("label", "v").alias("label"))
-    smallest = named.groupBy("label").agg(F.min("first_id").alias("component_id"))
-    of = written(named.join(smallest, "label").select("v", "component_id"), "near-classes")
-    return rows.join(of, "v").select("doc_id", "component_id")
+    of = named(sets, labels)
+    total = of.agg(F.sum("n")).first()[0] or 0
+    return join_by_key(rows, of, "v", "n", total).select("doc_id", "component_id")
 
 
 def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

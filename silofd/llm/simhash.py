@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, written
+from .common import arrow_map, join_by_key, written
 
 WORDS = 3
 THRESHOLD = 3
@@ -138,8 +138,9 @@ def links(distinct: DataFrame, threshold: int = THRESHOLD, block_rows: int = BLO
         counts = F.col("cell").bitwiseAND((1 << 40) - 1)
         steps = [F.when(F.shiftright(counts, 2 * d).bitwiseAND(3) < 2, F.col("cell") + (1 << 2 * d)) for d in range(HALF_SEGMENTS)]
         touched = homes.select("n", F.explode(F.concat(F.array("cell"), F.array_compact(F.array(*steps)))).alias("cell"))
-        parts = touched.groupBy("cell").agg(F.ceil(F.sum("n") / block_rows).cast("int").alias("parts"))
-        rows = rows.join(parts, "cell", "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
+        parts = written(touched.groupBy("cell").agg(F.sum("n").alias("n")).withColumn("parts", F.ceil(F.col("n") / block_rows).cast("int")), "crowded")
+        total = parts.agg(F.sum("n")).first()[0]
+        rows = join_by_key(rows, parts, "cell", "n", total, "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
         mine = F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int")
         other = rows.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
         rows = other.select("cell", "fp", "home", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"))
@@ -171,27 +172,35 @@ def links(distinct: DataFrame, threshold: int = THRESHOLD, block_rows: int = BLO
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """v, label: the smallest vertex that each vertex of (a, b) can reach."""
+    """v, label: the smallest vertex that each vertex of (a, b) can reach. Hubs and large components are joined without a shuffle."""
     edges = written(edges, "edges")
     both = edges.select(F.col("a").alias("u"), F.col("b").alias("v")).union(edges.select("b", "a"))
-    labels = written(both.groupBy("v").agg(F.min("u").alias("m")).select("v", F.least("v", "m").alias("label"), F.col("v").alias("before")), "labels")
+    first = both.groupBy("v").agg(F.min("u").alias("m"), F.count(F.lit(1)).alias("degree"))
+    labels = written(first.select("v", "degree", F.least("v", "m").alias("label"), F.col("v").alias("before")), "labels")
+    ends, vertices = labels.agg(F.sum("degree"), F.count("v")).first()
     while labels.where("label <> before").limit(1).count():
-        heard = both.join(labels.select(F.col("v").alias("u"), "label"), "u").groupBy("v").agg(F.min("label").alias("heard"))
-        lower = labels.join(heard, "v").select("v", F.least("label", "heard").alias("l"), F.col("label").alias("before"))
-        jump = labels.select(F.col("v").alias("l"), F.col("label").alias("further"))
-        labels = written(lower.join(jump, "l").select("v", F.least("l", "further").alias("label"), "before"), "labels")
+        heard = join_by_key(both, labels.select(F.col("v").alias("u"), "label", "degree"), "u", "degree", ends).groupBy("v").agg(F.min("label").alias("heard"))
+        lower = written(labels.join(heard, "v").select("v", "degree", F.least("label", "heard").alias("l"), F.col("label").alias("before")), "lower")
+        jump = labels.select(F.col("v").alias("l"), F.col("label").alias("further")).join(lower.groupBy("l").agg(F.count(F.lit(1)).alias("n")), "l")
+        labels = written(join_by_key(lower, jump, "l", "n", vertices).select("v", "degree", F.least("l", "further").alias("label"), "before"), "labels")
     return labels.select("v", "label")
 
 
+def named(vertices: DataFrame, labels: DataFrame) -> DataFrame:
+    """v, component_id, n: ``vertices`` has v, first_id and n (its rows), ``labels`` those of ``components``."""
+    known = written(vertices.select("v", "first_id", "n").join(labels, "v", "left").withColumn("label", F.coalesce("label", "v")), "named")
+    of = known.groupBy("label").agg(F.min("first_id").alias("component_id"), F.count(F.lit(1)).alias("members"))
+    return written(join_by_key(known, of, "label", "members", known.count()).select("v", "component_id", "n"), "classes")
+
+
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, threshold: int = THRESHOLD, block_rows: int = BLOCK_ROWS) -> DataFrame:
     """doc_id, fp, component_id (smallest id reachable) of every row."""
     ledger = written(fingerprints(docs, id_col, text_col, words), "simhash")
-    distinct = written(ledger.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "distinct")
+    distinct = written(ledger.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n")), "distinct")
     found = components(links(distinct.select("fp"), threshold, block_rows))
-    named = distinct.join(found.withColumnRenamed("v", "fp"), "fp", "left").select("fp", "first_id", F.coalesce("label", "fp").alias("label"))
-    smallest = named.groupBy("label").agg(F.min("first_id").alias("component_id"))
-    of = written(named.join(smallest, "label").select("fp", "component_id"), "classes")
-    return ledger.join(of, "fp").select("doc_id", "fp", "component_id")
+    of = named(distinct.withColumnRenamed("fp", "v"), found).withColumnRenamed("v", "fp")
+    total = of.agg(F.sum("n")).first()[0] or 0
+    return join_by_key(ledger, of, "fp", "n", total).select("doc_id", "fp", "component_id")
 
 
 def representatives(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kw) -> DataFrame:
