@@ -4,7 +4,8 @@ Two texts are near copies when the sets of their ``WORDS``-word shingles have a
 of one set are one vertex. A vertex has a 256-bit SimHash, read as the set bits of its 128 two-bit segments. At similarity
 0.8 some 39 of 256 bits differ, too many for one grid with every neighbour cell, so ``GRIDS`` grids over ``SEGMENTS`` segments
 each are joined on equal cells; a pair that agrees on one grid meets. Those who meet and differ in at most ``RADIUS`` of the first
-128 bits are candidates, and every candidate is checked on its texts.
+128 bits are candidates. A candidate whose sets' sizes allow the similarity and whose 256 bits differ in at most
+``WIDE_RADIUS`` is checked on the shingles of both texts.
 
 A cell with many candidates gives a spanning forest first. Its edges are checked, and those of its members that the checked
 edges leave in different components meet once more, all pairs of them; so no candidate that could join two components
@@ -22,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, join_by_key, written
+from .common import arrow_map, join_by_key, marks, with_mark, written
 from .simhash import components, named, shingle_hashes
 
 WORDS = 5
@@ -31,6 +32,7 @@ LANES = 4
 SEGMENTS = 8
 ROUNDS = 6
 RADIUS = 36
+WIDE_RADIUS = 64  # over four standard deviations beyond what similarity 0.8 lets expect
 SMALL_CELL = 32
 SQUARE_CELL = 2048
 _SEGMENTS_ALL = 32 * LANES
@@ -71,17 +73,17 @@ def cell_numbers(words: np.ndarray) -> np.ndarray:
 
 
 def ledger(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """doc_id, place (hash of id and text), v (hash of the shingle set), w0 .. w3 of every row."""
+    """doc_id, place (hash of id and text), v (hash of the shingle set), size (of that set), w0 .. w3 of every row."""
     lanes = [f"w{k}" for k in range(LANES)]
 
     def work(ids: list, texts: list, places: list) -> dict[str, list]:
         sets = [shingles(t) for t in texts]
         prints = np.array([wide_fingerprint(s) for s in sets], np.uint64).reshape(-1, LANES).view(np.int64)
         vertices = np.array([xxhash.xxh64_intdigest(s.tobytes()) for s in sets], np.uint64).view(np.int64)
-        return {"doc_id": ids, "place": places, "v": vertices} | {w: prints[:, k] for k, w in enumerate(lanes)}
+        return {"doc_id": ids, "place": places, "v": vertices, "size": [len(x) for x in sets]} | {w: prints[:, k] for k, w in enumerate(lanes)}
 
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.xxhash64(id_col, text_col).alias("place"))
-    return arrow_map(rows, ["doc_id", "text", "place"], f"doc_id {docs.schema[id_col].dataType.simpleString()}, place long, v long, " + ", ".join(f"{w} long" for w in lanes), work)
+    return arrow_map(rows, ["doc_id", "text", "place"], f"doc_id {docs.schema[id_col].dataType.simpleString()}, place long, v long, size long, " + ", ".join(f"{w} long" for w in lanes), work)
 
 
 def gridded(vertices: DataFrame) -> DataFrame:
@@ -175,16 +177,31 @@ def candidates(vertices: DataFrame, every: bool = False) -> DataFrame:
     return pairs.groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.max("more").alias("more"))
 
 
+def plausible(pairs: DataFrame, vertices: DataFrame) -> DataFrame:
+    """a, b: the pairs whose sizes and 256 bits do not rule the similarity out."""
+    lanes = [f"w{k}" for k in range(LANES)]
+    for end in ("a", "b"):
+        pairs = pairs.join(vertices.select(F.col("v").alias(end), F.col("size").alias(f"{end}_size"), *(F.col(w).alias(f"{end}_{w}") for w in lanes)), end)
+    apart = sum((F.bit_count(F.col(f"a_{w}").bitwiseXOR(F.col(f"b_{w}"))) for w in lanes), F.lit(0))
+    part, whole = SIMILARITY
+    fits = F.least("a_size", "b_size") * whole >= F.greatest("a_size", "b_size") * part
+    return pairs.where(fits & (apart <= WIDE_RADIUS)).select("a", "b")
+
+
 def checked(pairs: DataFrame, vertices: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """a, b: the pairs whose texts are similar."""
+    pairs = written(plausible(pairs.select("a", "b"), vertices), "near-plausible")
     ends = pairs.select(F.col("a").alias("v")).union(pairs.select("b")).distinct()
-    places = ends.join(vertices.select("v", "place"), "v")
-    texts = docs.select(F.xxhash64(id_col, text_col).alias("place"), F.col(text_col).alias("text")).join(places, "place").dropDuplicates(["v"])
-    texts = written(texts.select("v", "text"), "near-texts")
-    both = pairs.select("a", "b").join(texts.select(F.col("v").alias("a"), F.col("text").alias("s")), "a").join(texts.select(F.col("v").alias("b"), F.col("text").alias("t")), "b")
+    places = written(ends.join(vertices.select("v", "place"), "v"), "near-places")
+    texts = docs.select(F.xxhash64(id_col, text_col).alias("place"), F.col(text_col).alias("text"))
+    # texts without a partner stay where they lie
+    texts = with_mark(texts, marks(places, "place"), "place").where("marked").join(places, "place").dropDuplicates(["v"])
+    sets = arrow_map(texts, ["v", "text"], "v long, shingles binary", lambda v, text: {"v": v, "shingles": [shingles(t).tobytes() for t in text]})
+    sets = written(sets, "near-sets-of-pairs")
+    both = pairs.join(sets.select(F.col("v").alias("a"), F.col("shingles").alias("s")), "a").join(sets.select(F.col("v").alias("b"), F.col("shingles").alias("t")), "b")
 
     def work(a: list, b: list, s: list, t: list) -> dict[str, list]:
-        ok = [similar(shingles(x), shingles(y)) for x, y in zip(s, t, strict=True)]
+        ok = [similar(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) for x, y in zip(s, t, strict=True)]
         return {"a": [x for x, k in zip(a, ok, strict=True) if k], "b": [x for x, k in zip(b, ok, strict=True) if k]}
 
     return written(arrow_map(both, ["a", "b", "s", "t"], "a long, b long", work), "near-edges")
@@ -193,7 +210,7 @@ def checked(pairs: DataFrame, vertices: DataFrame, docs: DataFrame, id_col: str,
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, component_id (smallest id reachable) of every row."""
     rows = written(ledger(docs, id_col, text_col), "near-ledger")
-    sets = rows.groupBy("v").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n"), *(F.min(c).alias(c) for c in ("place", *(f"w{k}" for k in range(LANES)))))
+    sets = rows.groupBy("v").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n"), *(F.min(c).alias(c) for c in ("place", "size", *(f"w{k}" for k in range(LANES)))))
     sets = written(sets.withColumn("label", F.col("v")), "near-sets")
     met = written(candidates(sets), "near-pairs")
     edges = checked(met, sets, docs, id_col, text_col)
