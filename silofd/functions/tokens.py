@@ -36,9 +36,12 @@ def _field(c: Column, kind: T.DataType) -> Column:
     return F.when(c.isNull(), F.lit("00")).otherwise(F.concat(F.lit("01"), F.lpad(F.hex(F.length(body).cast("long")), 16, "0"), body))
 
 
-def canonical(df: DataFrame, columns: Sequence[str]) -> Column:
-    """Binary: for each field a null flag, a length and its bytes."""
-    return F.unhex(F.concat(*[_field(F.col(f"`{c}`"), df.schema[c].dataType) for c in columns]))
+def canonical(df: DataFrame, columns: Sequence[str], kept: Sequence[Column] | None = None) -> Column:
+    """Binary: for each field (where ``kept`` holds, if given) a null flag, a length and its bytes."""
+    fields = [_field(F.col(f"`{c}`"), df.schema[c].dataType) for c in columns]
+    if kept is not None:
+        fields = [F.when(k, f).otherwise(F.lit("")) for k, f in zip(kept, fields, strict=True)]
+    return F.unhex(F.concat(*fields))
 
 
 def nulls_apart(df: DataFrame, columns: Sequence[str], row_id: str) -> DataFrame:

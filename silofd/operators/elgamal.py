@@ -6,7 +6,7 @@ from collections.abc import Iterable
 from dataclasses import dataclass
 from math import prod
 
-from .groups import Group
+from .groups import Group, power
 
 Pair = tuple[int, int]
 
@@ -19,7 +19,7 @@ class KeyPair:
 
 def keygen(group: Group, seed: bytes, *parts: object) -> KeyPair:
     x = group.secret(seed, "key", *parts)
-    return KeyPair(x, pow(group.g, x, group.p))
+    return KeyPair(x, power(group.g, x, group.p))
 
 
 def joint_key(group: Group, publics: Iterable[int]) -> int:
@@ -28,12 +28,12 @@ def joint_key(group: Group, publics: Iterable[int]) -> int:
 
 
 def encrypt(group: Group, v: int, public: int, r: int) -> Pair:
-    return pow(group.g, r, group.p), v * pow(public, r, group.p) % group.p
+    return power(group.g, r, group.p), v * power(public, r, group.p) % group.p
 
 
 def decrypt(group: Group, c: Pair, private: int) -> int:
     """Strips one owner's layer from the second component."""
-    return c[1] * pow(pow(c[0], private, group.p), -1, group.p) % group.p
+    return c[1] * pow(power(c[0], private, group.p), -1, group.p) % group.p
 
 
 def multiply(group: Group, a: Pair, b: Pair) -> Pair:

@@ -3,9 +3,10 @@
 The value chain turns every value v into v^M, with M the product of the workers' per-run secrets; equal values, and only those, give
 equal tokens. The sum chain multiplies the parties' encodings g^v first and ends in g^(sum M), which is 1 iff the sum is 0.
 Roles are simulated: a hop is one Arrow pass over ciphertext columns, and what passes from one role to the next is a
-table written to the shared folder. Random exponents come from a keyed hash of the input, so a
+shuffle (``boundary='shuffle'``, one job for the whole chain) or a table written to the shared folder (``'table'``, for
+long runs that should not begin again). Random exponents come from a keyed hash of the input, so a
 retried task repeats its bytes. Rows leave a hop ordered by their first component, which is fresh randomness: a permutation that
-tells nothing.
+tells nothing. A hop has as many tasks as its rows are worth, or ``partitions`` of them: the threads of a role.
 """
 
 from __future__ import annotations
@@ -17,13 +18,13 @@ from dataclasses import dataclass, field
 from math import prod
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from silofd.session import materialised
 
 from .elgamal import KeyPair, KeyRing, Pair, encrypt, keygen, multiply
-from .groups import FixedBase, Group, batch_inverse
+from .groups import Group, base_powers, batch_inverse, power
 
 MAX_CHAIN_VALUES = 1_000_000
 
@@ -67,12 +68,17 @@ class SecretDealer:
         return out
 
 
+def _bases(group: Group, public: int):
+    return base_powers(group.g, group), base_powers(public, group)
+
+
 class Chain:
     """Workers with keys; ``start`` gives them secrets for a run."""
 
-    def __init__(self, group: Group | None = None, workers: int = 3, seed: bytes | None = None, name: str = "chain") -> None:
-        if workers < 1:
-            raise ValueError("at least one worker")
+    def __init__(self, group: Group | None = None, workers: int = 3, seed: bytes | None = None, name: str = "chain", partitions: int | None = None) -> None:
+        if workers < 1 or partitions is not None and partitions < 1:
+            raise ValueError("at least one worker and one partition")
+        self.partitions = partitions
         self.group = group or Group.profile("toy256")
         self.seed = seed or secrets.token_bytes(32)
         self.workers = [Worker(i, keygen(self.group, self.seed, name, i), self.seed + f"{name}:{i}".encode()) for i in range(workers)]
@@ -99,8 +105,8 @@ class Chain:
     def hop(self, worker: Worker, c: Pair, draw: int | None = None) -> Pair:
         """One worker's step on one ciphertext; the last worker's c1 is dropped by the caller."""
         g = self.group
-        stripped = c[1] * pow(pow(c[0], worker.keys.private, g.p), -1, g.p) % g.p
-        out = pow(c[0], worker.share, g.p), pow(stripped, worker.share, g.p)
+        stripped = c[1] * pow(power(c[0], worker.keys.private, g.p), -1, g.p) % g.p
+        out = power(c[0], worker.share, g.p), power(stripped, worker.share, g.p)
         if worker is self.workers[-1]:
             return out
         r = draw if draw is not None else g.secret(worker.seed, "hop", self.run, g.to_bytes(c[0]), g.to_bytes(c[1]))
@@ -108,8 +114,10 @@ class Chain:
 
     # -- columns ---------------------------------------------------------------------------------------------------------
 
-    def _fixed(self, public: int) -> tuple[FixedBase, FixedBase]:
-        return FixedBase(self.group.g, self.group.p, self.group.exponent_bits), FixedBase(public, self.group.p, self.group.exponent_bits)
+    def tasks(self, rows: int) -> int:
+        """Tasks for so many rows: about a second's work each."""
+        per_task = 64 if self.group.p.bit_length() >= 1024 else 1024
+        return self.partitions or max(1, min(-(-rows // per_task), 20_000))
 
     def _map(self, df: DataFrame, keep: list[str], schema: str, build) -> DataFrame:
         """``build()`` gives, once per task, a function from lists of the non-kept columns to lists of (c1, c2)."""
@@ -127,10 +135,10 @@ class Chain:
 
     def encrypt_column(self, df: DataFrame, keep: list[str], schema: str, as_int: bool = False) -> DataFrame:
         """Columns: keep..., value, tag (binary), source. ``value`` is bytes to hash into the group, or a whole number for g^value."""
-        group, public, seed, run_id, fixed = self.group, self.ring.after(-1), self.seed, self.run, self._fixed
+        group, public, seed, run_id = self.group, self.ring.after(-1), self.seed, self.run
 
         def build():
-            base, joint = fixed(public)
+            base, joint = _bases(group, public)
 
             def work(values: list, tags: list, sources: list) -> list[tuple[bytes, bytes]]:
                 out = []
@@ -146,22 +154,22 @@ class Chain:
 
     def hop_column(self, df: DataFrame, worker: Worker, keep: list[str], schema: str) -> DataFrame:
         group, run_id, last = self.group, self.run, worker is self.workers[-1]
-        public, fixed, private, share, seed = self.ring.after(worker.number), self._fixed, worker.keys.private, worker.share, worker.seed
+        public, private, share, seed = self.ring.after(worker.number), worker.keys.private, worker.share, worker.seed
 
         def build():
-            base, joint = (None, None) if last else fixed(public)
+            base, joint = (None, None) if last else _bases(group, public)
 
             def work(c1s: list, c2s: list) -> list[tuple[bytes, bytes]]:
                 a, b = [int.from_bytes(x, "big") for x in c1s], [int.from_bytes(x, "big") for x in c2s]
-                masks = batch_inverse([pow(x, private, group.p) for x in a], group.p)
+                masks = batch_inverse([power(x, private, group.p) for x in a], group.p)
                 out = []
                 for x, y, k, raw1, raw2 in zip(a, b, masks, c1s, c2s, strict=True):
-                    second = pow(y * k % group.p, share, group.p)
+                    second = power(y * k % group.p, share, group.p)
                     if last:
                         out.append((b"", group.to_bytes(second)))
                         continue
                     r = group.secret(seed, "hop", run_id, bytes(raw1), bytes(raw2))
-                    out.append((group.to_bytes(pow(x, share, group.p) * base.pow(r) % group.p), group.to_bytes(second * joint.pow(r) % group.p)))
+                    out.append((group.to_bytes(power(x, share, group.p) * base.pow(r) % group.p), group.to_bytes(second * joint.pow(r) % group.p)))
                 return out
 
             return work
@@ -169,35 +177,48 @@ class Chain:
         return self._map(df, keep, schema, build)
 
 
-def permute(df: DataFrame) -> DataFrame:
+def permute(df: DataFrame, partitions: int) -> DataFrame:
     """Orders rows by their first component, fresh randomness in every hop (the second in the last, a token)."""
-    return df.repartition("c1", "c2").sortWithinPartitions("c1", "c2")
+    return df.repartition(partitions, "c1", "c2").sortWithinPartitions("c1", "c2")
 
 
 class ValueChain(Chain):
     """``run_values``: (silo, mask, value) to (silo, mask, token), or without silo for ``group_by='none'``."""
 
-    def __init__(self, *args, group_by: str = "party", max_values: int = MAX_CHAIN_VALUES, **kw) -> None:
+    def __init__(self, *args, group_by: str = "party", max_values: int = MAX_CHAIN_VALUES, boundary: str = "shuffle", **kw) -> None:
         super().__init__(*args, **kw)
-        if group_by not in ("party", "none"):
-            raise ValueError("group_by is party or none")
-        self.group_by, self.max_values = group_by, max_values
-
-    def run_values(self, values: DataFrame) -> DataFrame:
-        """Columns silo int, mask long, value binary (canonical bytes, distinct per silo and mask)."""
+        if group_by not in ("party", "none") or boundary not in ("shuffle", "table"):
+            raise ValueError("group_by is party or none, boundary shuffle or table")
+        self.group_by, self.max_values, self.boundary = group_by, max_values, boundary
+        self.watched: list[tuple[str, Observation]] = []
+
+    def _watch(self, df: DataFrame, step: str) -> DataFrame:
+        """Counts what crosses a boundary while it does."""
+        seen = Observation()
+        self.watched.append((step, seen))
+        return df.observe(seen, F.count(F.lit(1)).alias("rows"), F.sum(F.octet_length("c1") + F.octet_length("c2")).alias("bytes"))
+
+    def measured(self) -> list[tuple[str, int, int]]:
+        """(step, rows, bytes) that were seen to cross each boundary, after an action on the tokens."""
+        return [(step, seen.get["rows"], seen.get["bytes"] or 0) for step, seen in self.watched]
+
+    def run_values(self, values: DataFrame, n: int | None = None) -> DataFrame:
+        """Columns silo int, mask long, value binary (canonical bytes, distinct per silo and mask), ``n`` rows (else they are counted)."""
         keep = ["silo", "mask"] if self.group_by == "party" else ["mask"]
         kinds = {"silo": "silo int", "mask": "mask long"}
         schema = ", ".join([*(kinds[k] for k in keep), "c1 binary, c2 binary"])
-        n = values.count()
+        n = values.count() if n is None else n
         if n > self.max_values:
             raise ValueError(f"{n} values exceed the budget of {self.max_values}: encrypting them is infeasible; use congenial mode or a smaller lattice")
         tagged = values.select(*keep, "value", F.encode(F.concat(F.lit(self.run + "|"), F.col("mask").cast("string")), "UTF-8").alias("tag"), F.col("silo").cast("string").alias("source"))
-        w = len(self.workers)
+        w, width = len(self.workers), self.tasks(n)
         self.tally.modexp.update({"party": 2 * n, "hop": 5 * n * (w - 1), "last hop": 2 * n})
         self.tally.elements.update({"parties to worker 1": 2 * n, "between workers": 2 * n * (w - 1), "tokens": n})
-        cts = materialised(self.encrypt_column(tagged, keep, schema), "cts")
+        end = (lambda df, tag: materialised(df, tag)) if self.boundary == "table" else (lambda df, tag: df)
+        cts = end(self._watch(self.encrypt_column(tagged.repartition(width, "source", "mask", "value"), keep, schema), "parties"), "cts")
         for worker in self.workers:
-            cts = materialised(permute(self.hop_column(cts, worker, keep, schema)), f"hop{worker.number}")
+            out = self._watch(self.hop_column(cts, worker, keep, schema), f"worker {worker.number + 1}")
+            cts = end(permute(out, width), f"hop{worker.number}")
         return cts.select(*keep, F.col("c2").alias("token"))
 
     def reveal(self, tokens: DataFrame, column: str = "token") -> DataFrame:
@@ -211,7 +232,7 @@ class ValueChain(Chain):
                 for t in b.column(0).to_pylist():
                     v = int.from_bytes(t, "big")
                     for r in roots:
-                        v = pow(v, r, group.p)
+                        v = power(v, r, group.p)
                     out.append(group.to_bytes(v))
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.binary())], names=["token", "element"])
 
@@ -271,42 +292,68 @@ class SumChain(Chain):
         return self.is_zero([*xs, *(-y for y in ys)])
 
     def is_zero_many(self, inputs: DataFrame) -> DataFrame:
-        """Columns cand long, source string, value long; one row per input. Gives cand, zero boolean: w passes for all candidates."""
-        schema, g = "cand long, c1 binary, c2 binary", self.group
-        k = inputs.count()
-        tagged = inputs.select("cand", "value", F.encode(F.concat(F.lit(self.run + "|sum|"), F.col("cand").cast("string")), "UTF-8").alias("tag"), F.col("source").cast("string").alias("source"))
-        cts = materialised(self.encrypt_column(tagged, ["cand"], schema, as_int=True), "sum-cts")
-
-        def product(table: pa.Table) -> pa.Table:
-            a = b = 1
-            for x, y in zip(table.column("c1").to_pylist(), table.column("c2").to_pylist(), strict=True):
-                a, b = a * int.from_bytes(x, "big") % g.p, b * int.from_bytes(y, "big") % g.p
-            return pa.table({"cand": pa.array([table.column("cand")[0].as_py()], pa.int64()), "c1": pa.array([g.to_bytes(a)], pa.binary()), "c2": pa.array([g.to_bytes(b)], pa.binary())})
-
-        cts = cts.groupBy("cand").applyInArrow(product, schema)  # a group has one row per party
-        for worker in self.workers:
-            cts = materialised(self.hop_column(cts, worker, ["cand"], schema), f"sum-hop{worker.number}")
-        c, w = cts.count(), len(self.workers)
+        """Columns cand long, source string, value long; one row per input. Gives cand, zero boolean."""
+        grouped = inputs.groupBy("cand").agg(F.sort_array(F.collect_list(F.struct(F.col("source").cast("string").alias("source"), "value"))).alias("inputs"))  # a group has one row per party
+        c, k = inputs.agg(F.count_distinct("cand"), F.count(F.lit(1))).first()
+        return self._judged(grouped.repartition(self.tasks(k), "cand"), c, k)
+
+    def zeros(self, spark, candidates: list[tuple[int, list[tuple[str, int]]]]) -> set[int]:
+        """Which candidates, each a number and its inputs (source, value), add up to zero. One pass for all: they are as few as the edges of a lattice level."""
+        k = sum(len(x) for _, x in candidates)
+        grouped = spark.createDataFrame(candidates, "cand long, inputs array<struct<source:string,value:long>>").repartition(self.tasks(k), "cand")
+        return {r["cand"] for r in self._judged(grouped, len(candidates), k).where("zero").collect()}
+
+    def _judged(self, grouped: DataFrame, c: int, k: int) -> DataFrame:
+        """Parties encrypt, the first worker multiplies, all workers hop: a candidate stays in one task from end to end."""
+        g, chain = self.group, self
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            base, joint = _bases(g, chain.ring.after(-1))
+            for b in batches:
+                zero = []
+                for cand, inputs in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                    c1 = c2 = 1
+                    tag = f"{chain.run}|sum|{cand}".encode()
+                    for i in inputs:
+                        r = g.secret(chain.seed, "party", chain.run, i["source"], tag, str(i["value"]))
+                        c1, c2 = c1 * base.pow(r) % g.p, c2 * g.encode_int(i["value"]) * joint.pow(r) % g.p
+                    out = c1, c2
+                    for worker in chain.workers:
+                        out = chain.hop(worker, out)
+                    zero.append(out[1] == 1)
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(zero, pa.bool_())], names=["cand", "zero"])
+
+        w = len(self.workers)
         self.tally.modexp.update({"parties": 3 * k, "hops": (5 * w - 3) * c})
         self.tally.elements.update({"parties to worker 1": 2 * k, "between workers": 2 * (w - 1) * c, "result": c})
-        return cts.select("cand", (F.col("c2") == F.lit(g.to_bytes(1))).alias("zero"))
+        return grouped.select("cand", "inputs").mapInArrow(run, "cand long, zero boolean")
 
 
 class ParallelChains:
     """Several chains, of equal or different length, with one M: tokens can be compared across chains."""
 
-    def __init__(self, lengths: Sequence[int], group: Group | None = None, seed: bytes | None = None, assign: str = "by_party") -> None:
+    def __init__(self, lengths: Sequence[int], group: Group | None = None, seed: bytes | None = None, assign: str = "by_party", partitions: int | None = None) -> None:
         if assign not in ("by_party", "by_hash"):
             raise ValueError("assign is by_party or by_hash")
         self.group, self.seed, self.assign = group or Group.profile("toy256"), seed or secrets.token_bytes(32), assign
-        self.chains = [ValueChain(self.group, n, self.seed, name=f"chain{i}") for i, n in enumerate(lengths)]
+        self.chains = [ValueChain(self.group, n, self.seed, name=f"chain{i}", partitions=partitions) for i, n in enumerate(lengths)]
+        self.sums = [SumChain(self.group, n, self.seed, name=f"sum{i}", partitions=partitions) for i, n in enumerate(lengths)]
         self.dealer = SecretDealer(self.group, self.seed)
 
     def start(self, run: str) -> ParallelChains:
-        for chain, shares in zip(self.chains, self.dealer.deal([len(c.workers) for c in self.chains], run), strict=True):
+        for chain, sums, shares in zip(self.chains, self.sums, self.dealer.deal([len(c.workers) for c in self.chains], run), strict=True):
             chain.start(run, shares)
+            sums.start(run, shares)
         return self
 
+    @property
+    def tally(self) -> Tally:
+        out = Tally()
+        for c in [*self.chains, *self.sums]:
+            out.modexp.update(c.tally.modexp)
+            out.elements.update(c.tally.elements)
+        return out
+
     def run_values(self, values: DataFrame) -> DataFrame:
         k = len(self.chains)
         number = F.pmod(F.col("silo"), F.lit(k)) if self.assign == "by_party" else F.pmod(F.xxhash64("silo", "mask", "value"), F.lit(k))
@@ -315,3 +362,11 @@ class ParallelChains:
             part = chain.run_values(values.where(number == i))
             out = part if out is None else out.unionByName(part)
         return out
+
+    def is_zero_many(self, inputs: DataFrame) -> DataFrame:
+        """Sums on parallel chains: all inputs of a candidate go to one chain."""
+        number, out = F.pmod(F.col("cand"), F.lit(len(self.sums))), None
+        for i, chain in enumerate(self.sums):
+            part = chain.is_zero_many(inputs.where(number == i))
+            out = part if out is None else out.unionByName(part)
+        return out

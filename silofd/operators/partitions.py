@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from silofd.functions.attrs import FD, bits, minimal
+from silofd.functions.tokens import canonical
 from silofd.sources.silos import SILO, SiloedRelation
 
 SETS_PER_JOB = 16
@@ -40,23 +41,59 @@ def is_superkey(df: DataFrame, attrs: Sequence[str]) -> bool:
     return partition_error(df, attrs).first()["err"] == 0
 
 
-def level_presence(relation: SiloedRelation, masks: Sequence[int]) -> DataFrame:
-    """mask, present, n: how many values of each attribute set occur in exactly the silos of the bitmap ``present``.
+def _named_gid(names: Sequence[str], columns: Sequence[str], masks: Sequence[int]):
+    """grouping_id of each mask over ``names`` (a bit for each column left out, the first column highest), as a lookup of the mask."""
+    used = [columns.index(n) for n in names]
+    gid = {sum(1 << (len(used) - 1 - k) for k, i in enumerate(used) if not m >> i & 1): m for m in masks}
+    return F.element_at(F.create_map(*[x for g, m in gid.items() for x in (F.lit(g).cast("long"), F.lit(m).cast("long"))]), F.col("gid")).alias("mask")
 
-    This histogram is all that local class counts, the union's class count, every intersection and the occurrence
-    counts need. One grouping-sets aggregation combines map-side, so one row per value and task is shuffled."""
+
+def _own_values(relation: SiloedRelation, batch: Sequence[int]) -> tuple[DataFrame, list[str]]:
+    """silo, columns, gid: each silo's distinct values of some attribute sets. Every grouping key holds the silo: no value meets another silo's."""
     cols = relation.columns
+    names = [c for i, c in enumerate(cols) if any(m >> i & 1 for m in batch)]
+    sets = [[SILO, *(cols[i] for i in bits(m))] for m in batch]
+    return relation.df.select(SILO, *names).groupingSets(sets, SILO, *names).agg(F.grouping_id().alias("gid")), names
+
+
+def local_counts(relation: SiloedRelation, masks: Sequence[int], per_job: int = SETS_PER_JOB) -> DataFrame:
+    """silo, mask, n: each silo's own class counts, worked out apart from all other silos."""
+    out = None
+    for at in range(0, len(masks), per_job):
+        batch = list(masks[at : at + per_job])
+        values, names = _own_values(relation, batch)
+        named = values.groupBy(SILO, "gid").agg(F.count(F.lit(1)).alias("n")).select(SILO, _named_gid(names, relation.columns, batch), "n")
+        out = named if out is None else out.unionByName(named)
+    return out
+
+
+def values_of(relation: SiloedRelation, masks: Sequence[int]) -> DataFrame:
+    """silo, mask, value: each silo's distinct canonical values of each set, in one aggregation for up to SETS_PER_JOB sets."""
     out = None
     for at in range(0, len(masks), SETS_PER_JOB):
         batch = list(masks[at : at + SETS_PER_JOB])
-        used = [i for i in range(len(cols)) if any(m >> i & 1 for m in batch)]
-        names = [cols[i] for i in used]
+        values, names = _own_values(relation, batch)
+        kept = [F.getbit("gid", F.lit(len(names) - 1 - k)) == 0 for k in range(len(names))]
+        named = values.select(SILO, _named_gid(names, relation.columns, batch), canonical(relation.df, names, kept).alias("value"))
+        out = named if out is None else out.unionByName(named)
+    return out
+
+
+def level_presence(relation: SiloedRelation, masks: Sequence[int], per_job: int = SETS_PER_JOB) -> DataFrame:
+    """mask, present, n: how many values of each attribute set occur in exactly the silos of the bitmap ``present``.
+
+    This histogram is all that local class counts, the union's class count, every intersection and the occurrence
+    counts need; it pools the silos' values, so it belongs to the plain modes alone. One grouping-sets aggregation combines
+    map-side, so one row per value and task is shuffled."""
+    cols = relation.columns
+    out = None
+    for at in range(0, len(masks), per_job):
+        batch = list(masks[at : at + per_job])
+        names = [c for i, c in enumerate(cols) if any(m >> i & 1 for m in batch)]
         here = F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.col(SILO))).alias("present")
-        # grouping_id sets a bit for each column left out, the first column highest
-        gid = {sum(1 << (len(used) - 1 - k) for k, i in enumerate(used) if not m >> i & 1): m for m in batch}
         values = relation.df.select(SILO, *names).groupingSets([[cols[i] for i in bits(m)] for m in batch], *names).agg(here, F.grouping_id().alias("gid"))
         found = values.groupBy("gid", "present").agg(F.count(F.lit(1)).alias("n"))
-        named = found.select(F.element_at(F.create_map(*[x for g, m in gid.items() for x in (F.lit(g).cast("long"), F.lit(m).cast("long"))]), F.col("gid")).alias("mask"), "present", "n")
+        named = found.select(_named_gid(names, cols, batch), "present", "n")
         out = named if out is None else out.unionByName(named)
     return out
 
@@ -68,13 +105,17 @@ def local_rows(relation: SiloedRelation) -> dict[int, int]:
 
 
 def local_errors(relation: SiloedRelation, masks: Sequence[int]) -> DataFrame:
-    """silo, mask, n_rows, n_classes, err, in one shuffle."""
-    spark = relation.spark
-    rows = spark.createDataFrame(sorted(local_rows(relation).items()), "silo int, n_rows long")
-    per_silo = level_presence(relation, masks).select("mask", "present", "n", F.explode(F.sequence(F.lit(0), F.lit(relation.m - 1))).alias("silo"))
-    held = F.getbit("present", F.col("silo")).cast("long")
-    classes = per_silo.groupBy("silo", "mask").agg(F.sum(held * F.col("n")).alias("n_classes"))
-    return rows.join(classes, "silo").select("silo", "mask", "n_rows", "n_classes", (F.col("n_rows") - F.col("n_classes")).alias("err"))
+    """silo, mask, n_rows, n_classes, err of every silo and set, each silo for itself."""
+    rows = relation.spark.createDataFrame(sorted(local_rows(relation).items()), "silo int, n_rows long")
+    sets = relation.spark.createDataFrame([(m,) for m in masks], "mask long")
+    every = rows.join(F.broadcast(sets), F.lit(True))  # silos x sets, both bounded
+    found = every.join(local_counts(relation, masks), ["silo", "mask"], "left").withColumn("n_classes", F.coalesce("n", F.lit(0).cast("long")))
+    return found.select("silo", "mask", "n_rows", "n_classes", (F.col("n_rows") - F.col("n_classes")).alias("err"))
+
+
+def rows_add_up(relation: SiloedRelation, source: DataFrame) -> bool:
+    """Row counts are additive over disjoint silos: their sum is the row count of the table that was split."""
+    return sum(local_rows(relation).values()) == source.count()
 
 
 def holds_by_pairs(df: DataFrame, lhs: Sequence[str], rhs: str) -> bool:

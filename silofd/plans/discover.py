@@ -12,16 +12,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from silofd.functions.attrs import FD, bits, expand, fd_frame, minimal
-from silofd.functions.tokens import canonical
 from silofd.operators.groups import Group
-from silofd.operators.mixing import SumChain, ValueChain
+from silofd.operators.mixing import ParallelChains, SumChain, ValueChain
 from silofd.operators.overlap import contribution, overlap_linear
-from silofd.operators.partitions import level_presence, local_rows
+from silofd.operators.partitions import SETS_PER_JOB, level_presence, local_counts, local_rows, values_of
 from silofd.sources.silos import SILO, SiloedRelation
 
 from .lattice import Lattice, search
 from .ledger import Ledger
 
+SMALL_ROWS, SMALL_COLUMNS = 1_000_000, 6
+
 
 @dataclass
 class Measures:
@@ -32,16 +33,22 @@ class Measures:
     held: dict[int, dict[int, int]] = field(default_factory=dict)
 
     def need(self, masks: Iterable[int]) -> None:
-        new = sorted({m for m in masks if m} - self.held.keys())
         if not self.rows:
             self.rows = local_rows(self.relation)
+        new = {m for m in masks if m} - self.held.keys()
+        n = len(self.relation.columns)
+        if new and n <= SMALL_COLUMNS and sum(self.rows.values()) <= SMALL_ROWS:
+            new = set(range(1, 1 << n)) - self.held.keys()  # a job for each level costs more than counting all sets of a small relation in one
         for m in new:
             self.held[m] = {}
         if new:
-            for r in level_presence(self.relation, new).collect():  # at most sets x silo bitmaps, no data values
-                self.held[r["mask"]][r["present"]] = r["n"]
+            self._count(sorted(new), len(new) if len(new) <= 1 << SMALL_COLUMNS else SETS_PER_JOB)
         self.held.setdefault(0, {})
 
+    def _count(self, new: list[int], per_job: int) -> None:
+        for r in level_presence(self.relation, new, min(per_job, 2 * SETS_PER_JOB)).collect():  # at most sets x silo bitmaps, no data values
+            self.held[r["mask"]][r["present"]] = r["n"]
+
     def local_classes(self, mask: int, silo: int) -> int:
         if mask == 0:
             return min(1, self.rows[silo])
@@ -79,6 +86,23 @@ class Measures:
         return {m for f in edges for m in (f.lhs, f.lhs | 1 << f.rhs)}
 
 
+@dataclass
+class LocalMeasures(Measures):
+    """What the parties know for themselves: class counts of each silo, worked out apart. No overlap can be had from them."""
+
+    def _count(self, new: list[int], per_job: int) -> None:
+        for r in local_counts(self.relation, new, min(per_job, 2 * SETS_PER_JOB)).collect():  # sets x silos
+            self.held[r["mask"]][r[SILO]] = r["n"]
+
+    def local_classes(self, mask: int, silo: int) -> int:
+        return min(1, self.rows[silo]) if mask == 0 else self.held[mask].get(silo, 0)
+
+    def overlap(self, mask: int) -> int:
+        if mask:
+            raise ValueError("an overlap takes the values of several silos")
+        return super().overlap(0)
+
+
 @dataclass
 class Result:
     fds: set[FD]
@@ -93,7 +117,7 @@ class Result:
 
 def local_fds(relation: SiloedRelation, lattice: Lattice | None = None, measures: Measures | None = None) -> dict[int, set[FD]]:
     """Every party's own minimal FDs, all silos in one walk; each silo prunes by its own findings."""
-    lattice, measures = lattice or Lattice(len(relation.columns)), measures or Measures(relation)
+    lattice, measures = lattice or Lattice(len(relation.columns)), measures or LocalMeasures(relation)
     found: dict[int, set[FD]] = {i: set() for i in range(relation.m)}
     for size in lattice.levels():
         edges = {i: lattice.edges(size, found[i]) for i in found}
@@ -114,16 +138,6 @@ def infer_vote(f: FD, own: Iterable[FD]) -> int:
     return int(any(f.specialises(g) for g in own))
 
 
-def values_of(relation: SiloedRelation, masks: Sequence[int]) -> DataFrame:
-    """silo, mask, value: each silo's distinct canonical values of each set."""
-    out = None
-    for m in masks:
-        cols = [relation.columns[i] for i in bits(m)]
-        one = relation.df.select(SILO, *cols).distinct().select(F.col(SILO), F.lit(m).cast("long").alias("mask"), canonical(relation.df, cols).alias("value"))
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
 @dataclass
 class SecureUnion:
     """Validates edges with overlaps counted on tokens and verdicts from the sum chain. Memo: a set passes the chain once."""
@@ -135,19 +149,33 @@ class SecureUnion:
     group: Group = field(default_factory=lambda: Group.profile("toy256"))
     count_at: str = "moderator"
     overlaps: dict[int, int] = field(default_factory=dict)
+    chains: Sequence[int] | None = None
+    partitions: int | None = None
 
     def __post_init__(self) -> None:
         run = secrets.token_hex(8)
-        self.values, self.sums = ValueChain(self.group, self.workers).start(run), SumChain(self.group, self.workers, name="sum").start(run)
+        if self.chains:
+            several = ParallelChains(self.chains, self.group, assign="by_hash", partitions=self.partitions).start(run)
+            self.values = several
+            self.workers = len(several.chains[0].workers)
+        else:
+            self.values = ValueChain(self.group, self.workers, partitions=self.partitions).start(run)
+        self.sums = SumChain(self.group, self.workers, name="sum", partitions=self.partitions).start(run)
         self.ledger.width = self.group.width
 
     def _overlaps(self, masks: Iterable[int]) -> None:
         if new := sorted({m for m in masks if m} - self.overlaps.keys()):
             self.overlaps.update(dict.fromkeys(new, 0))
-            tokens = self.values.run_values(values_of(self.relation, new))
+            n = sum(self.measures.values(m) for m in new)
+            values = values_of(self.relation, new)
+            tokens = self.values.run_values(values) if self.chains else self.values.run_values(values, n)
             for r in overlap_linear(tokens, self.relation.m).collect():
                 self.overlaps[r["mask"]] = r["overlap"]
-            self.ledger.value_chain(sum(self.measures.values(m) for m in new), self.workers, self.count_at)
+            self.ledger.value_chain(n, self.workers, self.count_at)
+            if not self.chains:
+                last = self.count_at == "moderator"  # else the tokens of the last worker go nowhere
+                self.ledger.measured_bytes += sum(b for step, _, b in self.values.measured() if last or step != f"worker {self.workers}")
+                self.values.watched.clear()
         self.overlaps.setdefault(0, self.measures.overlap(0) if self.measures.rows else 0)
 
     def valid(self, edges: Sequence[FD]) -> list[FD]:
@@ -155,24 +183,25 @@ class SecureUnion:
         masks = Measures.of(edges)
         self.measures.need(masks)
         self._overlaps(masks)
-        rows = []
+        inputs = []
         for k, f in enumerate(edges):
             both = f.lhs | 1 << f.rhs
-            rows += [(k, f"party {i}", self.measures.local_error(f.lhs, i) - self.measures.local_error(both, i)) for i in range(self.relation.m)]
-            rows.append((k, "moderator", self.overlaps[f.lhs] - self.overlaps[both]))
-        inputs = self.relation.spark.createDataFrame(rows, "cand long, source string, value long")
+            drops = [(f"party {i}", self.measures.local_error(f.lhs, i) - self.measures.local_error(both, i)) for i in range(self.relation.m)]
+            inputs.append((k, [*drops, ("moderator", self.overlaps[f.lhs] - self.overlaps[both])]))
         self.ledger.sum_chain(len(edges), self.relation.m + 1, self.workers)
-        return [edges[r["cand"]] for r in self.sums.is_zero_many(inputs).where("zero").collect()]
+        return [edges[k] for k in sorted(self.sums.zeros(self.relation.spark, inputs))]
 
 
-def discover_union(relation: SiloedRelation, mode: str = "plain", guide: Iterable[FD] | None = None, rule: str = "subset", lattice: Lattice | None = None, order: str = "level", workers: int = 3, group: Group | None = None, measures: Measures | None = None, count_at: str = "moderator") -> Result:
+def discover_union(relation: SiloedRelation, mode: str = "plain", guide: Iterable[FD] | None = None, rule: str = "subset", lattice: Lattice | None = None, order: str = "level", workers: int = 3, group: Group | None = None, measures: Measures | None = None, count_at: str = "moderator", chains: Sequence[int] | None = None, partitions: int | None = None) -> Result:
     """Minimal FDs of the union of the silos. ``plain`` sends values as they are, ``secure`` through the chains;
-    both count the same overlaps. With ``guide`` (congenial FDs) only edges that one of them generalises are validated."""
+    both count the same overlaps. With ``guide`` (congenial FDs) only edges that one of them generalises are validated.
+    ``chains`` gives the lengths of parallel chains, ``partitions`` the tasks of a hop."""
     began = time.perf_counter()
-    lattice, measures = lattice or Lattice(len(relation.columns)), measures or Measures(relation)
+    lattice = lattice or Lattice(len(relation.columns))
+    measures = measures or (LocalMeasures if mode == "secure" else Measures)(relation)
     ledger = Ledger(f"union-{mode}")
     if mode == "secure":
-        judge = SecureUnion(relation, measures, ledger, workers, group or Group.profile("toy256"), count_at)
+        judge = SecureUnion(relation, measures, ledger, workers, group or Group.profile("toy256"), count_at, chains=chains, partitions=partitions)
         found, tested = search(lattice, judge.valid, order, guide, rule)
     elif mode == "plain":
         sent: set[int] = set()
@@ -201,7 +230,7 @@ def discover_congenial(relation: SiloedRelation, mode: str = "plain", vote: str
     """Minimal FDs valid in every silo. Each party votes by inference from its own FDs (or, dearer, by checking
     its rows); the sum chain tells whether the votes add up to the number of parties."""
     began = time.perf_counter()
-    lattice, measures = lattice or Lattice(len(relation.columns)), measures or Measures(relation)
+    lattice, measures = lattice or Lattice(len(relation.columns)), measures or LocalMeasures(relation)
     group = group or Group.profile("toy256")
     ledger = Ledger(f"congenial-{mode}", group.width)
     own = local_fds(relation, lattice, measures) if vote == "infer" else None
@@ -222,10 +251,9 @@ def discover_congenial(relation: SiloedRelation, mode: str = "plain", vote: str
             ledger.n_edges += len(edges)
             ledger.sent_bytes("votes", "party", "moderator", relation.m * len(edges))
             return [f for f, v in zip(edges, cast, strict=True) if sum(v) == relation.m]
-        rows = [(k, f"party {i}", v) for k, vs in enumerate(cast) for i, v in enumerate(vs)] + [(k, "moderator", -relation.m) for k in range(len(edges))]
+        inputs = [(k, [*((f"party {i}", v) for i, v in enumerate(vs)), ("moderator", -relation.m)]) for k, vs in enumerate(cast)]
         ledger.sum_chain(len(edges), relation.m + 1, workers)
-        inputs = relation.spark.createDataFrame(rows, "cand long, source string, value long")
-        return [edges[r["cand"]] for r in sums.is_zero_many(inputs).where("zero").collect()]
+        return [edges[k] for k in sorted(sums.zeros(relation.spark, inputs))]
 
     found, tested = search(lattice, valid, order)
     ledger.seconds = time.perf_counter() - began
@@ -244,7 +272,7 @@ def congenial_from_local(own: dict[int, set[FD]], n_columns: int) -> set[FD]:
 
 def discover_guided(relation: SiloedRelation, mode: str = "plain", rule: str = "subset", **kw) -> tuple[Result, Result]:
     """(union result, congenial result): votes first, then only the edges they leave. Discloses the congenial set too."""
-    measures = Measures(relation)
+    measures = LocalMeasures(relation) if mode == "secure" else Measures(relation)
     congenial = discover_congenial(relation, mode, measures=measures, **kw)
     return discover_union(relation, mode, guide=congenial.fds, rule=rule, measures=measures, **kw), congenial
 

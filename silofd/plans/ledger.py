@@ -23,6 +23,7 @@ class Ledger:
     modexp: int = 0
     n_values: int = 0
     n_edges: int = 0
+    measured_bytes: int = 0  # of value chains, as seen at their boundaries
     seconds: float = 0.0
 
     def sent(self, hop: str, sender: str, receiver: str, elements: int) -> None:
