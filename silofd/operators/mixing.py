@@ -295,12 +295,12 @@ class SumChain(Chain):
         """Columns cand long, source string, value long; one row per input. Gives cand, zero boolean."""
         grouped = inputs.groupBy("cand").agg(F.sort_array(F.collect_list(F.struct(F.col("source").cast("string").alias("source"), "value"))).alias("inputs"))  # a group has one row per party
         c, k = inputs.agg(F.count_distinct("cand"), F.count(F.lit(1))).first()
-        return self._judged(grouped.repartition(self.tasks(k), "cand"), c, k)
+        return self._judged(grouped.repartition(self.tasks(4 * k), "cand"), c, k)
 
     def zeros(self, spark, candidates: list[tuple[int, list[tuple[str, int]]]]) -> set[int]:
         """Which candidates, each a number and its inputs (source, value), add up to zero. One pass for all: they are as few as the edges of a lattice level."""
         k = sum(len(x) for _, x in candidates)
-        grouped = spark.createDataFrame(candidates, "cand long, inputs array<struct<source:string,value:long>>").repartition(self.tasks(k), "cand")
+        grouped = spark.createDataFrame(candidates, "cand long, inputs array<struct<source:string,value:long>>").repartition(self.tasks(4 * k), "cand")
         return {r["cand"] for r in self._judged(grouped, len(candidates), k).where("zero").collect()}
 
     def _judged(self, grouped: DataFrame, c: int, k: int) -> DataFrame:

@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
+import secrets
 from itertools import combinations
 from math import comb
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from silofd.session import materialised
 from silofd.sources.silos import SiloedRelation
 
-from .partitions import level_presence, local_errors
+from .partitions import level_presence, local_errors, values_of
+
+MAX_INTERSECTION_SILOS = 16
 
 
 def contribution(k: int) -> int:
@@ -50,15 +54,33 @@ def overlap_of_sets(sets: DataFrame, m: int) -> DataFrame:
     return overlap_linear(sets.select(F.lit(0).alias("mask"), "set_id", F.col("elem").alias("token")).distinct(), m).select("overlap")
 
 
-def intersections(relation: SiloedRelation, masks: list[int]) -> DataFrame:
-    """mask, parties (bitmap), size: every intersection of two or more silos, 2^m - m - 1 per attribute set."""
-    parties = [sum(1 << i for i in c) for k in range(2, relation.m + 1) for c in combinations(range(relation.m), k)]
-    table = relation.spark.createDataFrame([(p,) for p in parties], "parties long")
-    held = level_presence(relation, masks)
-    inside = F.col("present").bitwiseAND(F.col("parties")) == F.col("parties")
-    base = held.select("mask").distinct().crossJoin(F.broadcast(table))  # masks x subsets, both bounded by the schema and m
-    sizes = held.join(F.broadcast(table), inside).groupBy("mask", "parties").agg(F.sum("n").alias("size"))
-    return base.join(sizes, ["mask", "parties"], "left").select("mask", "parties", F.coalesce("size", F.lit(0).cast("long")).alias("size"))
+def silo_tokens(relation: SiloedRelation, masks: list[int], key: bytes | None = None) -> DataFrame:
+    """silo, mask, token: keyed hashes of each silo's distinct values, the symmetric-key work of a set-intersection protocol."""
+    salt = F.lit(bytearray(key or secrets.token_bytes(16)))
+    token = F.unhex(F.sha2(F.concat(salt, F.col("mask").cast("string").cast("binary"), F.col("value")), 256))
+    return materialised(values_of(relation, masks).select("silo", "mask", token.alias("token")), "silo-tokens")
+
+
+def intersections(relation: SiloedRelation, masks: list[int], key: bytes | None = None) -> DataFrame:
+    """mask, parties (bitmap), size: every intersection of two or more silos, 2^m - m - 1 per attribute set, each taken on
+    token sets: the elements of a k-way intersection meet one more silo's set to give a (k+1)-way one. Exponential by nature, so
+    refused beyond ``MAX_INTERSECTION_SILOS`` silos."""
+    m = relation.m
+    if m > MAX_INTERSECTION_SILOS:
+        raise ValueError(f"{m} silos have {n_intersections(m)} intersections; {MAX_INTERSECTION_SILOS} silos are the most")
+    spark, tokens = relation.spark, silo_tokens(relation, masks, key)
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("silo"))
+    held, found = tokens.select("mask", "token", bit.alias("parties"), F.col("silo").alias("top")), None
+    for _ in range(2, m + 1):
+        met = held.join(tokens, ["mask", "token"]).where("silo > top")
+        held = materialised(met.select("mask", "token", F.col("parties").bitwiseOR(bit).alias("parties"), F.col("silo").alias("top")), "intersections")
+        sizes = held.groupBy("mask", "parties").agg(F.count(F.lit(1)).alias("size"))
+        found = sizes if found is None else found.unionByName(sizes)
+    subsets = [(a, sum(1 << i for i in c)) for a in masks for k in range(2, m + 1) for c in combinations(range(m), k)]
+    every = spark.createDataFrame(subsets, "mask long, parties long")
+    if found is None:
+        return every.withColumn("size", F.lit(0).cast("long"))
+    return every.join(found, ["mask", "parties"], "left").select("mask", "parties", F.coalesce("size", F.lit(0).cast("long")).alias("size"))
 
 
 def _sign(parties: Column) -> Column:

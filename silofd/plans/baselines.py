@@ -3,16 +3,18 @@
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Sequence
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from silofd.functions.attrs import FD, bits, expand, minimal
-from silofd.operators.overlap import intersections, n_intersections, overlap_naive
+from silofd.operators.overlap import intersections, overlap_naive
+from silofd.operators.partitions import local_rows
 from silofd.sources.silos import SILO, SiloedRelation
 
-from .discover import Measures, Result, discover_local, local_fds
+from .discover import LocalMeasures, Measures, Result, discover_local, infer_vote, local_fds
 from .lattice import Lattice, search
 from .ledger import Ledger
 
@@ -23,7 +25,7 @@ def by_intersections(relation: SiloedRelation, lattice: Lattice | None = None) -
     """Multi-party set intersection in place of the chains: every intersection of every attribute set is computed, and its
     values are seen. Costs are counted with keyed-hash tokens of SYMMETRIC_BYTES."""
     began = time.perf_counter()
-    lattice, measures = lattice or Lattice(len(relation.columns)), Measures(relation)
+    lattice, measures = lattice or Lattice(len(relation.columns)), LocalMeasures(relation)
     ledger, known = Ledger("set-intersection", SYMMETRIC_BYTES), {}
 
     def valid(edges: Sequence[FD]) -> list[FD]:
@@ -49,10 +51,21 @@ def by_intersections(relation: SiloedRelation, lattice: Lattice | None = None) -
     return Result(minimal(found), tested, ledger, relation.columns, measures)
 
 
-def votes_by_intersection(relation: SiloedRelation, f: FD, measures: Measures) -> bool:
-    """Congenial variant: the parties intersect their votes, and see them."""
-    measures.need(Measures.of([f]))
-    return all(measures.local_valid(f, i) for i in range(relation.m))
+def congenial_by_intersections(relation: SiloedRelation, lattice: Lattice | None = None) -> Result:
+    """Congenial variant: for each edge the parties intersect their votes, every two or more of them, and see the outcomes."""
+    began = time.perf_counter()
+    lattice, measures = lattice or Lattice(len(relation.columns)), LocalMeasures(relation)
+    ledger = Ledger("vote-intersection", SYMMETRIC_BYTES)
+    own = local_fds(relation, lattice, measures)
+
+    def valid(edges: Sequence[FD]) -> list[FD]:
+        ledger.n_edges += len(edges)
+        ledger.sent("votes", "party", "party", len(edges) * relation.m * (2 ** (relation.m - 1) - 1))
+        return [f for f in edges if all(infer_vote(f, own[i]) for i in range(relation.m))]
+
+    found, tested = search(lattice, valid)
+    ledger.seconds = time.perf_counter() - began
+    return Result(minimal(found), tested, ledger, relation.columns, measures)
 
 
 def by_sql_counts(relation: SiloedRelation, lattice: Lattice | None = None, pad: bool = False) -> Result:
@@ -60,28 +73,35 @@ def by_sql_counts(relation: SiloedRelation, lattice: Lattice | None = None, pad:
     silo's input filled up with flagged dummy rows to the size of all."""
     began = time.perf_counter()
     lattice = lattice or Lattice(len(relation.columns))
-    ledger, measures = Ledger("secure-sql"), Measures(relation)
-    measures.need([])
-    total = sum(measures.rows.values())
-    view = "silofd_union_view"
-    frame = relation.df.withColumn("_real", F.lit(True))
+    spark, ledger, measures = relation.spark, Ledger("secure-sql"), LocalMeasures(relation)
+    rows = measures.rows = local_rows(relation)
+    total = sum(rows.values())
+    frame = relation.df.select(SILO, *relation.columns, F.lit(True).alias("_real"))
     if pad:
-        dummies = relation.df.withColumn(SILO, F.pmod(F.col(SILO) + 1, F.lit(relation.m))).withColumn("_real", F.lit(False))
-        frame = frame.unionByName(dummies)
+        kinds = {f.name: f.dataType for f in relation.df.schema.fields}
+        for i, n in rows.items():
+            dummies = spark.range(total - n).select(F.lit(i).cast(kinds[SILO]).alias(SILO), *(F.lit(None).cast(kinds[c]).alias(c) for c in relation.columns), F.lit(False).alias("_real"))
+            frame = frame.unionByName(dummies)
+    view = f"silofd_union_{uuid.uuid4().hex}"
     frame.createOrReplaceTempView(view)
+    moved = total * (relation.m if pad else 1)
 
     def valid(edges: Sequence[FD]) -> list[FD]:
         out = []
         for f in edges:
             left = ", ".join(f"`{relation.columns[i]}`" for i in bits(f.lhs))
-            row = relation.spark.sql(f"SELECT COUNT(DISTINCT struct({left})) AS a, COUNT(DISTINCT struct({left}, `{relation.columns[f.rhs]}`)) AS b FROM {view} WHERE _real").first()
+            row = spark.sql(f"SELECT COUNT(DISTINCT struct({left})) AS a, COUNT(DISTINCT struct({left}, `{relation.columns[f.rhs]}`)) AS b FROM {view} WHERE _real").first()
             ledger.n_edges += 1
-            ledger.sent_bytes("inputs", "party", "engine", 8 * (f.lhs.bit_count() + 1) * total * (relation.m if pad else 1))
+            ledger.n_values += moved
+            ledger.sent_bytes("inputs", "party", "engine", 8 * (f.lhs.bit_count() + 1) * moved)
             if row["a"] == row["b"]:
                 out.append(f)
         return out
 
-    found, tested = search(lattice, valid)
+    try:
+        found, tested = search(lattice, valid)
+    finally:
+        spark.catalog.dropTempView(view)
     ledger.seconds = time.perf_counter() - began
     return Result(minimal(found), tested, ledger, relation.columns, measures)
 
@@ -110,7 +130,3 @@ def centralised(relation: SiloedRelation) -> set[FD]:
 def intersection_work(relation: SiloedRelation, masks: list[int]) -> DataFrame:
     """mask, n_intersections, intersected values: the baseline's exponential part."""
     return intersections(relation, masks).groupBy("mask").agg(F.count(F.lit(1)).alias("n_intersections"), F.sum("size").alias("intersected"))
-
-
-def expected_intersections(m: int) -> int:
-    return n_intersections(m)

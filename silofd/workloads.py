@@ -145,7 +145,7 @@ _MINIMAL = "SELECT {extra}a, b FROM valid v WHERE NOT EXISTS (SELECT 1 FROM vali
 
 
 def _head(base: str, columns: Sequence[str], per_silo: bool) -> str:
-    return f"WITH base AS ({base}), counts AS ({counts_sql(columns, per_silo)}), edges(a, b, ab) AS (VALUES {_edges_values(len(columns))}), sets(mask, lhs) AS (VALUES {_names_values(columns)}), cols(b, rhs) AS (VALUES {', '.join(f'({i}, {c!r})' for i, c in enumerate(columns))})"
+    return f"WITH base AS MATERIALIZED ({base}), counts AS MATERIALIZED ({counts_sql(columns, per_silo)}), edges(a, b, ab) AS (VALUES {_edges_values(len(columns))}), sets(mask, lhs) AS (VALUES {_names_values(columns)}), cols(b, rhs) AS (VALUES {', '.join(f'({i}, {c!r})' for i, c in enumerate(columns))})"
 
 
 def union_fds_sql(base: str, columns: Sequence[str]) -> str:
@@ -164,7 +164,25 @@ def local_fds_sql(base: str, columns: Sequence[str]) -> str:
 
 def false_positives_sql(base: str, columns: Sequence[str]) -> str:
     union = counts_sql(columns)
-    return f"{_head(base, columns, True)}, whole AS ({union}), each AS (SELECT a, e.b, ab FROM edges e JOIN counts x ON x.mask = a JOIN counts y ON y.mask = ab AND y.silo = x.silo GROUP BY a, e.b, ab HAVING bool_and(x.n = y.n)) SELECT lhs, rhs FROM each JOIN whole x ON x.mask = a JOIN whole y ON y.mask = ab JOIN sets ON sets.mask = a JOIN cols USING (b) WHERE x.n <> y.n"
+    return f"{_head(base, columns, True)}, whole AS MATERIALIZED ({union}), each AS (SELECT a, e.b, ab FROM edges e JOIN counts x ON x.mask = a JOIN counts y ON y.mask = ab AND y.silo = x.silo GROUP BY a, e.b, ab HAVING bool_and(x.n = y.n)) SELECT lhs, rhs FROM each JOIN whole x ON x.mask = a JOIN whole y ON y.mask = ab JOIN sets ON sets.mask = a JOIN cols USING (b) WHERE x.n <> y.n"
+
+
+def _tested(base: str, columns: Sequence[str], guide: str | None = None, congenial: bool = False) -> str:
+    """CTEs ``tested`` (edges a pruned search validates), ``visited`` (the sets they need) and ``best`` (what it finds); ``local`` has class counts per silo.
+    ``guide`` subset or touch keeps the edges that a minimal congenial FD generalises or meets."""
+    whole = counts_sql(columns)
+    every = "SELECT a, e.b, ab FROM edges e JOIN local x ON x.mask = a JOIN local y ON y.mask = ab AND y.silo = x.silo GROUP BY a, e.b, ab HAVING bool_and(x.n = y.n)"
+    union = "SELECT a, b, ab FROM edges JOIN whole x ON x.mask = a JOIN whole y ON y.mask = ab WHERE x.n = y.n"
+    smaller = "SELECT 1 FROM {0} g WHERE g.b = e.b AND g.a & e.a = g.a AND g.a <> e.a"
+    near = {None: "true", "subset": "EXISTS (SELECT 1 FROM guides g WHERE g.b = e.b AND g.a & e.a = g.a)", "touch": "EXISTS (SELECT 1 FROM guides g WHERE g.b = e.b AND g.a & e.a <> 0)"}[guide]
+    return (
+        f"WITH base AS MATERIALIZED ({base}), local AS MATERIALIZED ({counts_sql(columns, True)}), whole AS MATERIALIZED ({whole}), edges(a, b, ab) AS (VALUES {_edges_values(len(columns))}), "
+        f"each AS MATERIALIZED ({every}), guides AS MATERIALIZED (SELECT a, b FROM each e WHERE NOT EXISTS ({smaller.format('each')})), "
+        f"valid AS MATERIALIZED ({'SELECT a, b, ab FROM each' if congenial else union}), "
+        f"tested AS MATERIALIZED (SELECT * FROM edges e WHERE {near} AND NOT EXISTS ({smaller.format('valid')})), "
+        f"best AS (SELECT a, b FROM valid e WHERE NOT EXISTS ({smaller.format('valid')})), "
+        "visited AS (SELECT a AS mask FROM tested UNION SELECT ab FROM tested), sent AS (SELECT coalesce(sum(n), 0) AS n FROM local JOIN visited USING (mask))"
+    )
 
 
 def errors_sql(base: str, columns: Sequence[str]) -> str:
@@ -297,7 +315,7 @@ def local_errors_orders_m3(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _tokens(relation: SiloedRelation, masks: Sequence[int]) -> DataFrame:
-    return discover.values_of(relation, masks).withColumnRenamed("value", "token")
+    return pt.values_of(relation, masks).withColumnRenamed("value", "token")
 
 
 def _overlap(kind: str) -> Query:
@@ -345,7 +363,7 @@ def validate_breakdown_customer(spark: SparkSession, sf_dir: str) -> DataFrame:
 # -- encryption and chains -------------------------------------------------------------------------------------------------
 
 
-@query("SELECT count(*) AS n_restored, count(*) AS n_rerandomised, 0 AS n_equal_ciphertexts FROM nation")
+@query("SELECT count(n_name) AS n_restored, count(n_name) AS n_rerandomised, CAST(count(n_name) - count(DISTINCT n_name) AS INT) AS n_equal_ciphertexts FROM nation")
 def elgamal_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     g, seed = Group.profile("toy256"), b"fixed"
     keys = elgamal.keygen(g, seed, "w")
@@ -392,17 +410,18 @@ def revealed_common_nations(spark: SparkSession, sf_dir: str) -> DataFrame:
     return elements.join(F.broadcast(own), "element").select("k")
 
 
-@query("SELECT r_regionkey AS k, true AS product_ok FROM region")
+@query("SELECT a.n_nationkey AS a, b.n_nationkey AS b, a.n_regionkey = b.n_regionkey AND a.n_nationkey % 3 = b.n_nationkey % 3 AS same_product, true AS revealed FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey")
 def token_product_revealed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    chain, g, rows = ValueChain(workers=2).start("product"), Group.profile("toy256"), []
-    for r in load(spark, sf_dir, "region").collect():
-        a, b = r["r_name"].encode(), str(r["r_regionkey"]).encode()
-        product = token_multiply(g, chain.token(a), chain.token(b))
-        back = product
+    """Products of the tokens of two values agree when both values do; the workers' roots give the product of the elements back."""
+    chain, g, made = ValueChain(workers=2).start("product"), Group.profile("toy256"), []
+    for r in load(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey").collect():
+        x, y = f"region {r[1]}".encode(), f"rest {r[0] % 3}".encode()
+        product = back = token_multiply(g, chain.token(x), chain.token(y))
         for w in chain.workers:
             back = pow(back, pow(w.share, -1, g.q), g.p)
-        rows.append((r["r_regionkey"], back == g.hash_to_group(a) * g.hash_to_group(b) % g.p))
-    return spark.createDataFrame(rows, "k int, product_ok boolean")
+        made.append((r[0], product, back == g.hash_to_group(x) * g.hash_to_group(y) % g.p))
+    rows = [(a, b, p == q, s and t) for a, p, s in made for b, q, t in made if a < b]
+    return spark.createDataFrame(rows, "a int, b int, same_product boolean, revealed boolean")
 
 
 @query("SELECT r_regionkey AS cand, count(n_nationkey) = 5 AS five_nations FROM region LEFT JOIN nation ON n_regionkey = r_regionkey GROUP BY 1")
@@ -429,10 +448,14 @@ def sum_chain_sets_equal(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(chain.sums_equal(xs, ys), chain.sums_equal(ys, ys[::-1]))], "equal_sums boolean, self_equal boolean")
 
 
-@query("SELECT * FROM (VALUES ('all agree', true), ('one disagrees', false)) AS v(votes, unanimous)")
+@query("SELECT o_orderpriority AS priority, count(DISTINCT o_orderstatus) = 3 AS unanimous FROM orders GROUP BY 1")
 def sum_chain_votes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three parties (order states) vote 1 if they hold an order of a priority; the chain tells whether all do."""
+    seen = load(spark, sf_dir, "orders").select("o_orderpriority", "o_orderstatus").distinct()
+    names = sorted(r[0] for r in seen.select("o_orderpriority").distinct().collect())
+    held = {tuple(r) for r in seen.collect()}  # priorities x states
     chain = SumChain(workers=3).start("votes")
-    return spark.createDataFrame([("all agree", chain.is_zero([1, 1, 1, -3])), ("one disagrees", chain.is_zero([1, 0, 1, -3]))], "votes string, unanimous boolean")
+    return spark.createDataFrame([(p, chain.is_zero([*(int((p, s) in held) for s in "FOP"), -3])) for p in names], "priority string, unanimous boolean")
 
 
 @query(overlap_sql(chunk_sql("nation_region"), RELATIONS["nation_region"][1]))
@@ -440,10 +463,27 @@ def parallel_chains_same_token(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Overlaps counted on tokens that came through chains of two and three workers."""
     r = chunked(spark, sf_dir, "nation_region")
     chains = ParallelChains([2, 3], assign="by_party").start("parallel")
-    tokens = chains.run_values(discover.values_of(r, _sets(4)))
+    tokens = chains.run_values(pt.values_of(r, _sets(4)))
     return named_sets(ov.overlap_linear(tokens, 3).select("mask", F.col("overlap").cast("long").alias("overlap")), r.columns)
 
 
+@query(overlap_sql(chunk_sql("nation_region"), RELATIONS["nation_region"][1]))
+def parallel_chains_by_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Values dealt to chains of one, two and four workers by hash, two tasks a hop."""
+    r = chunked(spark, sf_dir, "nation_region")
+    tokens = ParallelChains([1, 2, 4], assign="by_hash", partitions=2).start("dealt").run_values(pt.values_of(r, _sets(4)))
+    return named_sets(ov.overlap_linear(tokens, 3).select("mask", F.col("overlap").cast("long").alias("overlap")), r.columns)
+
+
+@query("SELECT r_regionkey AS cand, count(n_nationkey) = 5 AS five_nations FROM region LEFT JOIN nation ON n_regionkey = r_regionkey GROUP BY 1")
+def parallel_sum_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same sums on chains of two and three workers: a candidate's inputs go to one chain."""
+    ones = load(spark, sf_dir, "nation").select(F.col("n_regionkey").cast("long").alias("cand"), F.col("n_name").alias("source"), F.lit(1).cast("long").alias("value"))
+    goal = load(spark, sf_dir, "region").select(F.col("r_regionkey").cast("long"), F.lit("target"), F.lit(-5).cast("long"))
+    found = ParallelChains([2, 3]).start("sums").is_zero_many(ones.union(goal))
+    return found.select(F.col("cand").cast("int").alias("cand"), F.col("zero").alias("five_nations"))
+
+
 # -- discovery ---------------------------------------------------------------------------------------------------------
 
 
@@ -497,7 +537,10 @@ def guided_union_fds_customer(spark: SparkSession, sf_dir: str) -> DataFrame:
     return discover.discover_guided(chunked(spark, sf_dir, "customer"))[0].frame()
 
 
-@query()
+_P = RELATIONS["part"][1]
+
+
+@query(" UNION ALL ".join(f"SELECT * FROM ({_tested(chunk_sql('part'), _P, g)} SELECT '{g or 'none'}' AS guide, (SELECT CAST(count(*) AS INT) FROM tested) AS tested, (SELECT CAST(count(*) AS INT) FROM best) AS n_fds) AS g{k}" for k, g in enumerate((None, "subset", "touch"))))
 def guided_edges_saved_part(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edges validated without a guide, and with the subset and the touch rule."""
     r = chunked(spark, sf_dir, "part")
@@ -551,10 +594,15 @@ for _n in ("customer", "part", "orders", "documents", "doc_labels"):
     query(false_positives_sql(chunk_sql(_n), RELATIONS[_n][1]), f"false_positives_local_intersection_{_n}")(_false(_n))
 
 
-@query("SELECT m, CAST(2 ** m - m - 1 AS BIGINT) AS n_intersections FROM (SELECT unnest(range(2, 13)) AS m) AS t")
+@query("SELECT CAST(m AS BIGINT) AS m, CAST(2 ** m - m - 1 AS BIGINT) AS n_intersections, CAST((2 ** m - m - 1) * (SELECT count(DISTINCT n_regionkey) FROM nation) AS BIGINT) AS intersected FROM (SELECT unnest([2, 3, 4, 6, 8]) AS m) AS t")
 def intersection_count_by_parties(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = [(m, sum(1 for k in range(2, m + 1) for _ in combinations(range(m), k))) for m in range(2, 13)]
-    return spark.createDataFrame(rows, "m long, n_intersections long")
+    """Intersections actually taken on one attribute that every party holds in full."""
+    out, nation = None, load(spark, sf_dir, "nation")
+    for m in (2, 3, 4, 6, 8):
+        taken = ov.intersections(full_copy(nation, m, ["n_regionkey"]), [1]).where("size > 0")
+        one = taken.agg(F.lit(m).cast("long").alias("m"), F.count(F.lit(1)).alias("n_intersections"), F.sum("size").alias("intersected"))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 @query(f"WITH base AS (SELECT * FROM part), counts AS ({counts_sql(RELATIONS['part5'][1])}), sets(mask, attrs) AS (VALUES {_names_values(RELATIONS['part5'][1])}) SELECT attrs, CAST(57 AS BIGINT) AS n_intersections, 57 * n AS intersected FROM counts JOIN sets USING (mask)")
@@ -582,54 +630,156 @@ def _modelled(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
     return ledger.sweep(spark, "workers", points).select(F.col("value").cast("int").alias("workers"), "elements", "bytes", "modexp", "n_values", "n_edges")
 
 
-@query()
+_S = RELATIONS["supplier"][1]
+
+
+def _ledger_sql(congenial: bool) -> str:
+    n = "0" if congenial else "(SELECT n FROM sent)"
+    return f"{_tested(chunk_sql('supplier'), _S, congenial=congenial)}, c AS (SELECT {n} AS n, (SELECT count(*) FROM tested) AS e), p AS (SELECT w, n, e, n * (2 * w + 1) + e * (2 * 4 + 2 * (w - 1) + 1) AS x FROM c, (SELECT unnest(range(1, 11)) AS w) AS t) SELECT CAST(w AS INT) AS workers, CAST(x AS BIGINT) AS elements, CAST(384 * x AS BIGINT) AS bytes, CAST(n * (5 * w - 1) + e * (12 + 5 * w - 3) AS BIGINT) AS modexp, CAST(n AS BIGINT) AS n_values, CAST(e AS BIGINT) AS n_edges FROM p"
+
+
+@query(_ledger_sql(False))
 def ledger_union_supplier_w1_10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _modelled(spark, sf_dir, "union")
 
 
-@query()
+@query(_ledger_sql(True))
 def ledger_congenial_supplier_w1_10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _modelled(spark, sf_dir, "congenial")
 
 
-@query()
-def volume_sweep_part_m8(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Data volume per party: union FDs stay, congenial ones meet them when every party holds all."""
-    rows = []
-    for volume in (1, 2, 3, 4, 6, 8):
-        u, c = discover.discover_guided(chunked(spark, sf_dir, "part5", 8, volume))
-        rows.append((volume, len(u.fds), len(c.fds), u.ledger.n_values, u.ledger.n_edges))
-    return spark.createDataFrame(rows, "volume int, n_union int, n_congenial int, n_values long, n_edges long")
+# sets and edges of the first lattice level of four columns
+_PAIR_MASKS = sorted({m for f in Lattice(4, 1).all_edges() for m in (f.lhs, f.lhs | 1 << f.rhs)})
+
+
+@query(f"WITH base AS MATERIALIZED ({chunk_sql('supplier')}), n AS (SELECT CAST(sum(c.n) AS BIGINT) AS n FROM ({counts_sql(_S, True, masks=_PAIR_MASKS)}) AS c) SELECT CAST(w AS INT) AS workers, n AS n_values, n * (2 * w + 1) + 12 * (2 * 4 + 2 * (w - 1) + 1) AS elements, n * (2 * w + 1) AS chain_elements_seen, n * (5 * w - 1) + 12 * (12 + 5 * w - 3) AS modexp FROM n, (SELECT unnest([1, 2, 4, 7, 10]) AS w) AS t")
+def workers_sweep_supplier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Real chains of 1 to 10 workers over the first lattice level; elements are those seen at the boundaries, and they and the powers grow linearly."""
+    r, rows = chunked(spark, sf_dir, "supplier"), []
+    for w in (1, 2, 4, 7, 10):
+        led = discover.discover_union(r, "secure", lattice=Lattice(4, 1), workers=w).ledger
+        rows.append((w, led.n_values, led.elements, led.measured_bytes // led.width, led.modexp))
+    return spark.createDataFrame(rows, "workers int, n_values long, elements long, chain_elements_seen long, modexp long")
 
 
-@query("SELECT 75 AS tested, 1 AS n_union, 1 AS n_congenial, 4516 AS n_values")
+def _volumes(name: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """Data volume per party: union FDs stay, congenial ones meet them when every party holds all; values sent grow."""
+        rows = []
+        for volume in (1, 2, 3, 4, 6, 8):
+            r = chunked(spark, sf_dir, name, 8, volume)
+            u, c = discover.discover_guided(r)
+            u.measures.need(_sets(len(r.columns)))
+            rows.append((volume, len(u.fds), len(c.fds), sum(u.measures.values(m) for m in _sets(len(r.columns)))))
+        return spark.createDataFrame(rows, "volume int, n_union int, n_congenial int, n_values long")
+
+    return run
+
+
+def _volumes_sql(name: str) -> str:
+    sql, columns, _ = RELATIONS[name]
+    return " UNION ALL ".join(
+        f"SELECT {v} AS volume, (SELECT CAST(count(*) AS INT) FROM ({union_fds_sql(sql, columns)}) AS u) AS n_union, (SELECT CAST(count(*) AS INT) FROM ({congenial_fds_sql(chunk_sql(name, 8, v), columns)}) AS c) AS n_congenial, "
+        f"(WITH base AS ({chunk_sql(name, 8, v)}) SELECT CAST(sum(x.n) AS BIGINT) FROM ({counts_sql(columns, True)}) AS x) AS n_values"
+        for v in (1, 2, 3, 4, 6, 8)
+    )
+
+
+for _n, _k in (("part5", "part"), ("supplier", "supplier")):
+    query(_volumes_sql(_n), f"volume_sweep_{_k}_m8")(_volumes(_n))
+
+BALANCE_SQL = "SELECT lw, ld, rw, rd, CAST(sign(lw * ld - rw * rd) AS INT) AS class FROM (SELECT CAST(i // 125 % 5 + 1 AS INT) AS lw, CAST(i // 25 % 5 + 1 AS INT) AS ld, CAST(i // 5 % 5 + 1 AS INT) AS rw, CAST(i % 5 + 1 AS INT) AS rd FROM (SELECT unnest(range(625)) AS i) AS t) AS s"
+_BALANCE_CHUNKS = f"SELECT *, CAST(ntile(3) OVER (ORDER BY lw, ld, rw, rd) - 1 AS INT) AS silo FROM ({BALANCE_SQL}) AS b"
+
+
+@query(f"{_tested(_BALANCE_CHUNKS, BALANCE_COLUMNS)}, c AS (SELECT count(*) AS k FROM guides) SELECT (SELECT CAST(count(*) AS INT) FROM tested) AS tested, (SELECT CAST(count(*) AS INT) FROM best) AS n_union, CAST(k AS INT) AS n_congenial, CAST(n AS INT) AS n_values FROM c, sent")
 def balance_m3_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The regenerable 625-row set: 75 edges, 1 union and 1 congenial FD, 4516 values over all attribute sets."""
-    r = chunk(balance(spark), 3, BALANCE_COLUMNS[:4], columns=BALANCE_COLUMNS)
+    r = balance_relation(spark)
     u, c = discover.discover_union(r), discover.discover_congenial(r)
     return spark.createDataFrame([(u.tested, len(u.fds), len(c.fds), u.ledger.n_values)], "tested int, n_union int, n_congenial int, n_values int")
 
 
-@query()
-def parties_sweep_balance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """m = 2..12 full copies: values through the chain grow in proportion to m, intersections as 2^m."""
-    rows = []
-    for m in (2, 3, 4, 6, 8, 10, 12):
-        found = discover.discover_union(full_copy(balance(spark), m, BALANCE_COLUMNS))
-        led = ledger.Ledger("parties")
-        led.value_chain(found.ledger.n_values, 3)
-        led.sum_chain(found.ledger.n_edges, m + 1, 3)
-        rows.append((m, led.bytes, led.modexp, ov.n_intersections(m), found.ledger.n_values))
-    return spark.createDataFrame(rows, "m int, bytes long, modexp long, n_intersections long, n_values long")
+def balance_relation(spark: SparkSession, m: int = 3) -> SiloedRelation:
+    return chunk(balance(spark), m, BALANCE_COLUMNS[:4], columns=BALANCE_COLUMNS)
 
 
-@query()
+_FIRST = sorted({m for f in Lattice(5, 1).all_edges() for m in (f.lhs, f.lhs | 1 << f.rhs)})
+_PARTIES = (2, 3, 4, 6, 7, 8, 10, 12)
+
+
+@query(f"WITH base AS MATERIALIZED ({BALANCE_SQL}), n AS (SELECT CAST(sum(c.n) AS BIGINT) AS n FROM ({counts_sql(BALANCE_COLUMNS, masks=_FIRST)}) AS c), p AS (SELECT unnest({list(_PARTIES)}) AS m) SELECT CAST(m AS INT) AS m, CAST({len(_FIRST)} * (2 ** m - m - 1) AS BIGINT) AS n_intersections, CAST(n * (2 ** m - m - 1) AS BIGINT) AS intersected, n * m AS chain_values, CAST(n * m * (2 ** (m - 1) - 1) * 32 AS BIGINT) AS baseline_bytes, n * m * 7 * 384 AS chain_bytes, m >= 8 AS chain_cheaper, n * (m - 1) AS overlap_naive, n * (m - 1) AS overlap_linear FROM n, p")
+def parties_sweep_balance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Growing number of parties that hold all rows, first lattice level: every intersection is taken on token sets (2^m of them), the
+    chain's values grow in proportion to m. A k-way intersection moves the sets of its k members."""
+    out = None
+    for m in _PARTIES:
+        r = full_copy(balance(spark), m, BALANCE_COLUMNS)
+        taken = ov.intersections(r, _FIRST)
+        sign = F.when(F.bit_count("parties") % 2 == 0, 1).otherwise(-1)
+        tokens = ov.silo_tokens(r, _FIRST)
+        sizes = tokens.groupBy("silo").agg(F.count(F.lit(1)).alias("n"))
+        member = taken.select("parties").distinct().join(sizes, F.getbit("parties", F.col("silo")) == 1)
+        bytes_of = member.agg((F.sum("n") * baselines.SYMMETRIC_BYTES).alias("baseline_bytes"))
+        naive = taken.agg(F.lit(m).alias("m"), F.count(F.lit(1)).alias("n_intersections"), F.sum("size").alias("intersected"), F.sum(sign * F.col("size")).alias("overlap_naive"))
+        chain = tokens.agg(F.count(F.lit(1)).alias("chain_values")).withColumn("chain_bytes", F.col("chain_values") * 7 * 384)
+        linear = ov.overlap_linear(tokens, m).agg(F.sum("overlap").alias("overlap_linear"))
+        row = [x for frame in (naive, chain, linear, bytes_of) for x in frame.first().asDict().items()]
+        out = [*(out or []), dict(row)]
+    rows = [(d["m"], d["n_intersections"], d["intersected"], d["chain_values"], d["baseline_bytes"], d["chain_bytes"], d["chain_bytes"] < d["baseline_bytes"], d["overlap_naive"], d["overlap_linear"]) for d in out]
+    return spark.createDataFrame(rows, "m int, n_intersections long, intersected long, chain_values long, baseline_bytes long, chain_bytes long, chain_cheaper boolean, overlap_naive long, overlap_linear long")
+
+
+query(congenial_fds_sql(chunk_sql("customer"), _C), "baseline_vote_intersection_customer")(lambda spark, sf_dir: baselines.congenial_by_intersections(chunked(spark, sf_dir, "customer")).frame())
+
+
+@query(f"{_tested(_BALANCE_CHUNKS.replace('ntile(3)', 'ntile(2)'), BALANCE_COLUMNS)}, c AS (SELECT (SELECT count(*) FROM tested) AS e, (SELECT n FROM sent) AS n, (SELECT sum(bit_count(a) + 1) FROM tested) AS k) SELECT 'chains' AS method, CAST(e AS INT) AS tested, CAST((SELECT count(*) FROM best) AS INT) AS n_fds, CAST(384 * (n * 5 + e * (2 * 3 + 2 + 1)) AS BIGINT) AS bytes FROM c UNION ALL SELECT 'secure sql', CAST(e AS INT), CAST((SELECT count(*) FROM best) AS INT), CAST(8 * k * 1250 AS BIGINT) FROM c")
+def secure_sql_comparison_balance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two databases, the 625-row set: the chains of two workers (elements at 3072 bits) against two padded counts an edge. The SQL side
+    counts its inputs alone, not the circuits that a generic engine would evaluate over them."""
+    r = balance_relation(spark, 2)
+    mine, theirs = discover.discover_union(r, "secure", workers=2), baselines.by_sql_counts(r, pad=True)
+    rows = [("chains", mine.tested, len(mine.fds), mine.ledger.elements * 384), ("secure sql", theirs.tested, len(theirs.fds), theirs.ledger.bytes)]
+    return spark.createDataFrame(rows, "method string, tested int, n_fds int, bytes long")
+
+
+def _disclosure_sql() -> str:
+    union, votes = _tested(chunk_sql("supplier"), _S, "subset"), _tested(chunk_sql("supplier"), _S, congenial=True)
+    first = "SELECT 'union' AS mode, * FROM (VALUES ('party', 'verdict per candidate', e), ('moderator', 'tokens, their number per party and how many parties share one', n), ('moderator', 'overlap of each attribute set, sum-chain results', e), ('worker before the last', 'permuted ciphertexts', n), ('last worker', 'tokens', n)) AS v(role, sees, n)"
+    second = "SELECT 'congenial' AS mode, * FROM (VALUES ('party', 'verdict per candidate', e), ('moderator', 'sum-chain results', e), ('worker 1', 'encrypted votes', e * 4), ('later workers', 'one ciphertext per candidate', e), ('last worker', 'sum-chain results', e)) AS v(role, sees, n)"
+    counted = "c AS (SELECT (SELECT n FROM sent) AS n, (SELECT count(*) FROM tested) AS e)"
+    return " UNION ALL ".join(f"SELECT mode, role, sees, CAST(n AS BIGINT) AS n, 3 AS workers FROM ({head}, {counted} SELECT x.* FROM c, LATERAL ({body}) AS x) AS d{k}" for k, (head, body) in enumerate(((union, first), (votes, second))))
+
+
+@query(_disclosure_sql())
 def disclosure_supplier(spark: SparkSession, sf_dir: str) -> DataFrame:
     r = chunked(spark, sf_dir, "supplier")
     u, c = discover.discover_guided(r)
     return ledger.disclosure(spark, "union", u.ledger, 3, 3).union(ledger.disclosure(spark, "congenial", c.ledger, 3, 3))
 
 
+@query()
+def measured_overhead_nation_region(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds (mean and standard error of three runs) and bytes of the secure modes against the plain ones, and their ratios."""
+    r, rows = chunked(spark, sf_dir, "nation_region"), []
+    for kind, run in (("union", discover.discover_union), ("congenial", discover.discover_congenial)):
+        plain_s, plain_se, plain = ledger.repeat(lambda run=run: run(r))
+        secure_s, secure_se, secure = ledger.repeat(lambda run=run: run(r, "secure", group=Group.profile("modp2048")))
+        ratio = ledger.overhead(secure.ledger, plain.ledger)
+        rows.append((kind, plain_s, plain_se, secure_s, secure_se, secure_s / plain_s, plain.ledger.bytes, secure.ledger.bytes, ratio["bytes"], len(secure.fds)))
+    return spark.createDataFrame(rows, "kind string, plain_s double, plain_se double, secure_s double, secure_se double, time_ratio double, plain_bytes long, secure_bytes long, byte_ratio double, n_fds int")
+
+
+@query()
+def measured_threads_and_chains_nation_region(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One thread and one chain, more threads a hop, several chains: seconds of the secure union search, and its FDs, which stay the same."""
+    r, rows = chunked(spark, sf_dir, "nation_region"), []
+    for partitions, chains in ((1, None), (2, None), (4, None), (1, (3, 3)), (1, (2, 3, 3, 4))):
+        mean, error, found = ledger.repeat(lambda p=partitions, c=chains: discover.discover_union(r, "secure", chains=c, partitions=p, group=Group.profile("modp2048"), lattice=Lattice(4, 1)), 2)
+        rows.append((partitions, len(chains) if chains else 1, mean, error, len(found.fds)))
+    return spark.createDataFrame(rows, "threads int, chains int, seconds double, error double, n_fds int")
+
+
 # -- screens, streams, uses ------------------------------------------------------------------------------------------------
 
 _EV = ["user_id", "event_type", "value", "props"]
@@ -642,12 +792,13 @@ def sample_screen_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fd_frame(spark, fds, r.columns).select("lhs", "rhs")
 
 
-@query()
+@query(f"WITH base AS (SELECT * FROM events), counts AS ({counts_sql(_EV)}), sets(mask, attrs) AS (VALUES {_names_values(_EV)}) SELECT attrs, n AS exact, true AS close FROM counts JOIN sets USING (mask)")
 def sketch_screen_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Approximate class counts of every set in one pass, beside the exact ones."""
+    """Approximate class counts of every set in one pass, beside the exact ones: within five deviations, and within three when counts are few."""
     df = load(spark, sf_dir, "events")
     exact = pt.level_presence(SiloedRelation(df.select(*_EV, F.lit(0).alias(SILO)), tuple(_EV), 1), _sets(4)).groupBy("mask").agg(F.sum("n").alias("exact"))
-    return named_sets(screen.sketched_classes(df, _EV, _sets(4)).join(exact, "mask"), _EV)
+    both = screen.sketched_classes(df, _EV, _sets(4)).join(exact, "mask")
+    return named_sets(both.select("mask", "exact", (F.abs(F.col("estimate") - F.col("exact")) <= 5 * 0.02 * F.col("exact") + 3).alias("close")), _EV)
 
 
 _EV_EDGES_MASKS = level_masks(4, 2)
