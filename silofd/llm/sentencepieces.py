@@ -12,8 +12,10 @@ Three machines are compiled from the model file. Weights add along a path, the l
   gives back exactly (a, b), and infinity otherwise. A segmentation whose neighbours are all stable under merging is the BPE one.
 
 An input is composed with the machines lazily: a state of the composition is a place in the normalised text and a
-state of the acceptor; ``shortest_path`` relaxes all arcs place by place. Inputs are cut before each run of blanks
-(no piece crosses there, which is checked at compile time) and each distinct chunk is solved once per worker, in a bounded cache.
+state of the acceptor. ``shortest_path`` relaxes all arcs place by place, for any weights; ``only_path`` walks the same
+composition where, as in a compiled model, a single path is finite. Inputs are cut before each run of blanks
+(no piece crosses there, which is checked at compile time) and each distinct chunk is solved once per worker, in a cache of two
+bounded generations.
 
 Semantics. Null text is empty: no pieces. Decoding turns U+2581 back into blanks, drops the dummy prefix and joins byte pieces
 as UTF-8, so every text without a literal U+2581 comes back unchanged. Whole texts are encoded. Columns other than id and text are
@@ -38,6 +40,7 @@ MODEL = "piece_bpe_32k.model"
 BLANK = "▁"
 ZERO, ONE = float("inf"), 0.0  # of the tropical semiring: no path, the empty path
 BYTE_WEIGHT = 1e6
+START, BYTES = -1, -2  # states of the acceptor without a piece
 CACHE_CHUNKS = 250_000
 CACHE_PAIRS = 2_000_000
 _CHUNKS = re.compile(f"[ {BLANK}]*[^ {BLANK}]+|[ {BLANK}]+")
@@ -119,6 +122,8 @@ class Normaliser:
         return cls(arcs, blank)
 
     def run(self, text: str, state: int) -> str:
+        if self.arcs[state, True] == (self.blank, False, state) and self.arcs[state, False] == ("", True, state):
+            return text.replace(" ", self.blank).replace(BLANK, self.blank)  # both arcs lead back: the machine maps each character
         out = []
         for c in text:
             prefix, copied, state = self.arcs[state, c == " " or c == BLANK]
@@ -128,34 +133,36 @@ class Normaliser:
 
 @dataclass
 class Lexicon:
-    """The closure of the trie of pieces. ``trie`` nodes are dicts; the key None holds the arc that emits a piece: (id, weight)."""
+    """The closure of the trie of pieces. A node is [arc, children]; the arc, if any, emits a piece: (id, weight)."""
 
-    trie: dict = field(default_factory=dict)
+    root: dict[str, list] = field(default_factory=dict)
     byte_ids: dict[int, int] = field(default_factory=dict)
 
     def add(self, spelling: str, piece: int, weight: float) -> None:
-        node = self.trie
+        children, node = self.root, None
         for c in spelling:
-            node = node.setdefault(c, {})
-        node[None] = piece, weight
-
-    def arcs(self, text: str, at: int) -> Iterator[tuple[int, tuple[int, ...], float, int | None]]:
-        """(end, emitted ids, weight, piece or None for bytes) of every way to read on from a place to the next return to the root."""
-        node, end, n = self.trie.get(text[at]), at + 1, len(text)
-        if node is None or None not in node:
-            spelled = tuple(self.byte_ids[b] for b in text[at].encode("utf-8", "surrogatepass"))
-            yield end, spelled, BYTE_WEIGHT * len(spelled), None
+            node = children.setdefault(c, [None, {}])
+            children = node[1]
+        node[0] = piece, weight
+
+    def spelled(self, character: str) -> list[int]:
+        return [self.byte_ids[b] for b in character.encode("utf-8", "surrogatepass")]
+
+    def arcs(self, text: str, at: int) -> Iterator[tuple[int, float, int]]:
+        """(end, weight, piece or ``BYTES``) of every way to read on from a place to the next return to the root."""
+        node, end = self.root.get(text[at]), at + 1
+        if node is None or node[0] is None:
+            yield end, BYTE_WEIGHT * len(self.spelled(text[at])), BYTES
         while node is not None:
-            if found := node.get(None):
-                yield end, (found[0],), found[1], found[0]
-            if end == n:
-                return
-            node, end = node.get(text[end]), end + 1
+            if node[0] is not None:
+                yield end, node[0][1], node[0][0]
+            node, end = node[1].get(text[end]) if end < len(text) else None, end + 1
 
 
 @dataclass
 class Neighbours:
-    """The bigram acceptor; ``None`` is its start and the state behind byte pieces. Arcs are worked out as they are first asked for."""
+    """The bigram acceptor. States are piece ids, ``START`` and ``BYTES``, behind which anything may stand. Arcs are worked out as they
+    are first asked for."""
 
     spelling: list[str]
     score: dict[str, float]
@@ -164,19 +171,19 @@ class Neighbours:
     def merged(self, spelling: str) -> list[str]:
         """Merges neighbours, best score first and leftmost on ties, until no two spell a piece."""
         parts, score = list(spelling), self.score
-        while len(parts) > 1:
-            best, at = None, -1
-            for k in range(len(parts) - 1):
-                s = score.get(parts[k] + parts[k + 1])
-                if s is not None and (best is None or s > best):
-                    best, at = s, k
-            if best is None:
-                break
+        scores = [score.get(a + b, -ZERO) for a, b in pairwise(parts)]
+        while scores and (best := max(scores)) > -ZERO:
+            at = scores.index(best)
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
+            del scores[at]
+            if at:
+                scores[at - 1] = score.get(parts[at - 1] + parts[at], -ZERO)
+            if at < len(scores):
+                scores[at] = score.get(parts[at] + parts[at + 1], -ZERO)
         return parts
 
-    def weight(self, a: int | None, b: int) -> float:
-        if a is None:
+    def weight(self, a: int, b: int) -> float:
+        if a < 0 or b < 0:
             return ONE
         key = a * len(self.spelling) + b
         found = self.known.get(key)
@@ -188,30 +195,96 @@ class Neighbours:
 
 def shortest_path(text: str, lexicon: Lexicon, neighbours: Neighbours) -> tuple[float, list[int]]:
     """Weight and ids of the least path through (text o lexicon o neighbours). Every state of finite weight is kept: for each
-    place, the acceptor's states with the least weight so far and the arc it came by."""
-    n = len(text)
-    places: list[dict[int | None, tuple[float, int, int | None, tuple[int, ...]]]] = [{} for _ in range(n + 1)]
-    places[0][None] = (ONE, -1, None, ())
+    place, the acceptor's states with the least weight so far, the place before and the state there. The walk of ``Lexicon.arcs`` and
+    the lookup of ``Neighbours.weight`` are written out, as this is the inner loop."""
+    n, root, known, width = len(text), lexicon.root, neighbours.known, len(neighbours.spelling)
+    places: list[dict[int, tuple[float, int, int]] | None] = [None] * (n + 1)
+    places[0] = {START: (ONE, -1, START)}
     for at in range(n):
         states = places[at]
-        if not states:
+        if states is None:
             continue
-        for end, ids, weight, piece in lexicon.arcs(text, at):
-            target = places[end]
-            for last, (sofar, *_) in states.items():
-                step = ONE if piece is None else neighbours.weight(last, piece)
-                total = times(times(sofar, weight), step)
-                old = target[piece][0] if piece in target else ZERO
-                if total < old and plus(total, old) == total:
-                    target[piece] = total, at, last, ids
+        node, end = root.get(text[at]), at + 1
+        if node is None or node[0] is None:
+            weight = BYTE_WEIGHT * len(lexicon.spelled(text[at]))
+            for last, entry in states.items():
+                _relax(places, end, BYTES, times(entry[0], weight), at, last)
+        for last, (sofar, *_) in states.items():
+            on, end, row = node, at + 1, last * width
+            while on is not None:
+                arc = on[0]
+                if arc is not None:
+                    piece = arc[0]
+                    step = ONE if last < 0 else known.get(row + piece)
+                    if step is None:
+                        step = neighbours.weight(last, piece)
+                    if step != ZERO:
+                        _relax(places, end, piece, times(sofar, arc[1]), at, last)
+                if end == n:
+                    break
+                on, end = on[1].get(text[end]), end + 1
     state, (total, *_) = min(places[n].items(), key=lambda x: x[1][0])
-    out: list[tuple[int, ...]] = []
+    out: list[int] = []
     at = n
     while at > 0:
-        _, at_before, before, ids = places[at][state]
-        out.append(ids)
-        at, state = at_before, before
-    return total, [i for ids in reversed(out) for i in ids]
+        _, start, before = places[at][state]
+        out += [state] if state >= 0 else reversed(lexicon.spelled(text[start]))
+        at, state = start, before
+    out.reverse()
+    return total, out
+
+
+def only_path(text: str, lexicon: Lexicon, neighbours: Neighbours) -> list[int]:
+    """The ids of ``shortest_path`` for a compiled model, by a search of the same composition in another order: depth first, longest
+    arc first, over arcs of finite weight. With merge-stable neighbours one path alone is finite, so the first found is the least. A state
+    (place, piece) that leads nowhere is entered once."""
+    n, root, known, width = len(text), lexicon.root, neighbours.known, len(neighbours.spelling)
+    dead: set[tuple[int, int]] = set()
+    path, options = [(0, START)], []
+    while True:
+        at, last = path[-1]
+        if len(options) < len(path):  # a state just entered
+            arcs = []
+            node, end = root.get(text[at]), at + 1
+            if node is None or node[0] is None:
+                arcs.append((end, BYTES))
+            while node is not None:
+                if node[0] is not None:
+                    arcs.append((end, node[0][0]))
+                if end == n:
+                    break
+                node, end = node[1].get(text[end]), end + 1
+            options.append(arcs)
+        arcs = options[-1]
+        while arcs:
+            to = arcs.pop()
+            piece = to[1]
+            if last >= 0 and piece >= 0:
+                step = known.get(last * width + piece)
+                if step is None:
+                    step = neighbours.weight(last, piece)
+                if step == ZERO:
+                    continue
+            if to not in dead:
+                path.append(to)
+                break
+        else:
+            dead.add(path.pop())
+            options.pop()
+            continue
+        if to[0] == n:
+            out: list[int] = []
+            for (start, _), (_, state) in pairwise(path):
+                out += [state] if state >= 0 else lexicon.spelled(text[start])
+            return out
+
+
+def _relax(places: list, end: int, state: int, total: float, at: int, last: int) -> None:
+    target = places[end]
+    if target is None:
+        places[end] = {state: (total, at, last)}
+    elif state not in target or plus(total, target[state][0]) < target[state][0]:
+        target[state] = total, at, last
 
 
 class PieceTransducer:
@@ -241,8 +314,9 @@ class PieceTransducer:
             self.joined.update(a + b for a, b in pairwise(piece))
         self.neighbours = Neighbours(spelling, score)
         self.written = [b"" if i in silent else bytes([self.byte_of[i]]) if i in self.byte_of else spelling[i].encode() for i in range(n)]
-        self.solved: dict[str, list[int]] = {}
-        self.chunks: dict[str, list[int]] = {}
+        self.solved: dict[str, tuple[int, ...]] = {}
+        self.chunks: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
 
     def parts(self, chunk: str) -> list[str]:
         """Cut where no piece holds the two characters side by side: nothing merges across such a place."""
@@ -254,20 +328,21 @@ class PieceTransducer:
         out.append(chunk[start:])
         return out
 
-    def chunk(self, raw: str, state: int) -> list[int]:
-        """The ids of one chunk of raw text, which the normaliser meets in the given state."""
+    def chunk(self, raw: str, state: int) -> tuple[int, ...]:
+        """The ids of one chunk of raw text, which the normaliser meets in the given state. (Tuples of numbers are no work for the collector.)"""
         out, known = [], self.solved
         text = self.normaliser.run(raw, state)
         for part in self.parts(text) if text else []:
             if (ids := known.get(part)) is None:
-                ids = known[part] = shortest_path(part, self.lexicon, self.neighbours)[1]
+                ids = known[part] = tuple(only_path(part, self.lexicon, self.neighbours))
             out += ids
-        return out
+        return tuple(out)
 
     def encode(self, text: str | None) -> list[int]:
         known = self.chunks
         if len(known) > CACHE_CHUNKS:
-            known.clear()
+            self.older, self.chunks = known, {}
+            known = self.chunks
             self.solved.clear()
         if len(self.neighbours.known) > CACHE_PAIRS:
             self.neighbours.known.clear()
@@ -275,8 +350,9 @@ class PieceTransducer:
         if not found:
             return []
         for raw in set(found[1:]).difference(known):
-            known[raw] = self.chunk(raw, 1)
-        return self.chunk(found[0], 0) + list(chain.from_iterable(map(known.__getitem__, found[1:])))
+            ids = self.older.get(raw)
+            known[raw] = self.chunk(raw, 1) if ids is None else ids
+        return list(self.chunk(found[0], 0)) + list(chain.from_iterable(map(known.__getitem__, found[1:])))
 
     def decode(self, ids: list[int]) -> str:
         text = b"".join(map(self.written.__getitem__, ids)).decode("utf-8", "replace").replace(BLANK, " ")

@@ -198,12 +198,13 @@ def test_sentencepiece_path_weights():
     """The least path by the semiring is the least of all paths, weighed one by one."""
     m = sentencepieces.PieceTransducer()
 
-    def paths(text, at=0, last=None):
+    def paths(text, at=0, last=sentencepieces.START):
         if at == len(text):
             yield 0.0, []
             return
-        for end, ids, weight, piece in m.lexicon.arcs(text, at):
-            step = 0.0 if piece is None or last is None else m.neighbours.weight(last, piece)
+        for end, weight, piece in m.lexicon.arcs(text, at):
+            step = m.neighbours.weight(last, piece)
+            ids = [piece] if piece >= 0 else m.lexicon.spelled(text[at])
             for rest, tail in paths(text, end, piece):
                 yield weight + step + rest, [*ids, *tail]
 
@@ -214,9 +215,13 @@ def test_sentencepiece_path_weights():
         finite = [p for p in every if p[0] < sentencepieces.ZERO]
         weight, ids = sentencepieces.shortest_path(text, m.lexicon, m.neighbours)
         assert (weight, ids) == finite[0] and len(finite) == 1  # one segmentation has stable neighbours only
+        assert sentencepieces.only_path(text, m.lexicon, m.neighbours) == ids
         scores = sum(-m.neighbours.score[m.neighbours.spelling[i]] for i in ids if i not in m.byte_of)
         assert weight == scores + sentencepieces.BYTE_WEIGHT * sum(i in m.byte_of for i in ids)
     assert len(list(paths("aaaaa"))) > 3  # there was something to choose from
+    for _ in range(400):  # longer texts: both searches of the composition
+        text = "".join(rnd.choice("▁aeinorst.,é日0x") for _ in range(rnd.randint(1, 40)))
+        assert sentencepieces.only_path(text, m.lexicon, m.neighbours) == sentencepieces.shortest_path(text, m.lexicon, m.neighbours)[1]
 
 
 def test_sentencepiece_keeps_the_better_of_two_states():
