@@ -32,7 +32,7 @@ LANES = 4
 SEGMENTS = 8
 ROUNDS = 6
 RADIUS = 36
-WIDE_RADIUS = 64  # over four standard deviations beyond what similarity 0.8 lets expect
+WIDE_RADIUS = 56  # three standard deviations beyond what similarity 0.8 lets expect
 SMALL_CELL = 32
 SQUARE_CELL = 2048
 _SEGMENTS_ALL = 32 * LANES
@@ -86,19 +86,27 @@ def ledger(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return arrow_map(rows, ["doc_id", "text", "place"], f"doc_id {docs.schema[id_col].dataType.simpleString()}, place long, v long, size long, " + ", ".join(f"{w} long" for w in lanes), work)
 
 
-def gridded(vertices: DataFrame) -> DataFrame:
-    """cell, v, label, w0, w1: every vertex in its cell of each grid."""
+def gridded(vertices: DataFrame, wide: bool = False) -> DataFrame:
+    """cell, v, label, w0, w1 (if ``wide`` w2, w3 and size too): every vertex in its cell of each grid."""
     lanes = [f"w{k}" for k in range(LANES)]
+    carried = [*lanes, "size"] if wide else lanes[:2]
 
-    def work(v: list, label: list, *words: list) -> dict[str, np.ndarray]:
+    def work(v: list, label: list, size: list, *words: list) -> dict[str, np.ndarray]:
         w = np.array(words, np.int64).T.copy()
-        return {"cell": cell_numbers(w.view(np.uint64)).ravel()} | {k: np.repeat(np.array(x, np.int64), GRIDS) for k, x in (("v", v), ("label", label), ("w0", w[:, 0]), ("w1", w[:, 1]))}
+        columns = {"v": v, "label": label} | {c: size if c == "size" else w[:, lanes.index(c)] for c in carried}
+        return {"cell": cell_numbers(w.view(np.uint64)).ravel()} | {k: np.repeat(np.array(x, np.int64), GRIDS) for k, x in columns.items()}
 
-    return arrow_map(vertices, ["v", "label", *lanes], "cell int, v long, label long, w0 long, w1 long", work)
+    return arrow_map(vertices, ["v", "label", "size", *lanes], "cell int, v long, label long, " + ", ".join(f"{c} long" for c in carried), work)
 
 
 def _near(w: np.ndarray, a, b) -> np.ndarray:
-    return np.bitwise_count(w[0][a] ^ w[0][b]) + np.bitwise_count(w[1][a] ^ w[1][b]) <= RADIUS
+    """Rows of ``w``: two lanes, or all lanes and the set sizes. With all, what rules the similarity out is left out at once."""
+    apart = np.bitwise_count(w[0][a] ^ w[0][b]).astype(np.int16) + np.bitwise_count(w[1][a] ^ w[1][b])
+    if len(w) == 2:
+        return apart <= RADIUS
+    part, whole = SIMILARITY
+    wide = apart + np.bitwise_count(w[2][a] ^ w[2][b]) + np.bitwise_count(w[3][a] ^ w[3][b])
+    return (apart <= RADIUS) & (wide <= WIDE_RADIUS) & (np.minimum(w[4][a], w[4][b]) * np.uint64(whole) >= np.maximum(w[4][a], w[4][b]) * np.uint64(part))
 
 
 def _forest(w: np.ndarray, start: int, stop: int) -> tuple[np.ndarray, np.ndarray]:
@@ -153,15 +161,15 @@ def cell_pairs(cell: np.ndarray, label: np.ndarray, w: np.ndarray, every: bool)
 
 def candidates(vertices: DataFrame, every: bool = False) -> DataFrame:
     """a, b, more: pairs that meet on a grid; ``more`` where a forest stands for the pairs of a cell, which ``every`` forbids."""
-    rows = gridded(vertices).repartition("cell").sortWithinPartitions("cell")
+    rows = gridded(vertices, wide=every).repartition("cell").sortWithinPartitions("cell")
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("more", pa.bool_())])
 
     def run(batches):
         held = None
 
         def found(columns: list[np.ndarray]) -> pa.RecordBatch:
-            cell, v, label, w0, w1 = columns
-            a, b, more = cell_pairs(cell, label, np.array([w0, w1]).view(np.uint64), every)
+            cell, v, label, *w = columns
+            a, b, more = cell_pairs(cell, label, np.array(w).view(np.uint64), every)
             return pa.RecordBatch.from_arrays([pa.array(v[a]), pa.array(v[b]), pa.array(more)], schema=schema)
 
         for batch in batches:
