@@ -193,6 +193,7 @@ _EV = ["user_id", "event_type", "value"]
 def stream_window_violations_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Classes of event_type that break event_type -> user_id inside a day, from a stream with a watermark longer than its disorder."""
     stream = spark.readStream.schema(load(spark, sf_dir, "events").schema).parquet(f"{sf_dir}/events.parquet*")
+    stream = stream.withColumn("ts", F.col("ts").cast("timestamp"))  # event time takes a time zone
     found = finished(window_violations(stream, "ts", "1 day", ["event_type"], "user_id", late="60 days"), "complete")
     return found.select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), "event_type", "n_values")
 
