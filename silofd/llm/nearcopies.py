@@ -4,10 +4,11 @@ Two texts are near copies when the sets of their ``WORDS``-word shingles have a
 of one set are one vertex. A vertex has a 256-bit SimHash, read as the set bits of its 128 two-bit segments. At similarity
 0.8 some 39 of 256 bits differ, too many for one grid with every neighbour cell, so ``GRIDS`` grids over ``SEGMENTS`` segments
 each are joined on equal cells; a pair that agrees on one grid meets. Those who meet and differ in at most ``RADIUS`` of the first
-128 bits are candidates. A candidate whose sets' sizes allow the similarity and whose 256 bits differ in at most
-``WIDE_RADIUS`` is checked on the shingles of both texts.
+128 bits are candidates. A candidate whose 256 bits differ in at most ``WIDE_RADIUS`` and whose sets may be similar by size and
+bitmap is checked on the shingles of both texts. The bitmap has a bit for each value that a shingle's hash takes modulo its
+width; a bit that only one set has stands for a shingle, or more, that the other lacks, so this bound loses no similar pair.
 
-A cell with many candidates gives a spanning forest first. Its edges are checked, and those of its members that the checked
+A cell with over twice as many candidates as members gives a spanning forest first. Its edges are checked, and those of its members that the checked
 edges leave in different components meet once more, all pairs of them; so no candidate that could join two components
 goes unchecked, and a large group of near copies costs no square.
 
@@ -33,11 +34,14 @@ SEGMENTS = 8
 ROUNDS = 6
 RADIUS = 36
 WIDE_RADIUS = 56  # three standard deviations beyond what similarity 0.8 lets expect
+MAP_WORDS = 8
 SMALL_CELL = 32
 SQUARE_CELL = 2048
 _SEGMENTS_ALL = 32 * LANES
 _GRIDS = np.concatenate([np.random.RandomState(k).permutation(_SEGMENTS_ALL)[: _SEGMENTS_ALL // SEGMENTS * SEGMENTS].reshape(-1, SEGMENTS) for k in range(ROUNDS)])
 GRIDS = len(_GRIDS)
+_WORDS = [f"w{k}" for k in range(LANES)]
+_MAPS = [f"m{k}" for k in range(MAP_WORDS)]
 _LANE = (np.arange(1, LANES + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))[None, :]
 
 
@@ -47,8 +51,7 @@ def shingles(text: str | None) -> np.ndarray:
 
 
 def similar(a: np.ndarray, b: np.ndarray) -> bool:
-    common = len(np.intersect1d(a, b, assume_unique=True))
-    return SIMILARITY[1] * common >= SIMILARITY[0] * (len(a) + len(b) - common)
+    return _may_be_similar(len(a), len(b), len(np.intersect1d(a, b, assume_unique=True)))
 
 
 def wide_fingerprint(hashes: np.ndarray) -> np.ndarray:
@@ -65,6 +68,13 @@ def wide_fingerprint(hashes: np.ndarray) -> np.ndarray:
     return np.packbits(2 * ones > n, bitorder="little").view("<u8")
 
 
+def bitmap(hashes: np.ndarray) -> np.ndarray:
+    """``MAP_WORDS`` words; the bit of every hash modulo their width is 1."""
+    bits = np.zeros(64 * MAP_WORDS, bool)
+    bits[(hashes % np.uint64(len(bits))).astype(np.intp)] = True
+    return np.packbits(bits, bitorder="little").view("<u8")
+
+
 def cell_numbers(words: np.ndarray) -> np.ndarray:
     """A row of ``GRIDS`` cells for every row of ``LANES`` words."""
     bits = np.unpackbits(np.ascontiguousarray(words).view(np.uint8).reshape(len(words), 8 * LANES), axis=1, bitorder="little")
@@ -73,40 +83,53 @@ def cell_numbers(words: np.ndarray) -> np.ndarray:
 
 
 def ledger(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """doc_id, place (hash of id and text), v (hash of the shingle set), size (of that set), w0 .. w3 of every row."""
-    lanes = [f"w{k}" for k in range(LANES)]
+    """doc_id, place (hash of id and text), v (hash of the shingle set), size (of that set), w0 .. w3 (SimHash), m0 .. m7 (bitmap) of every row."""
 
     def work(ids: list, texts: list, places: list) -> dict[str, list]:
         sets = [shingles(t) for t in texts]
-        prints = np.array([wide_fingerprint(s) for s in sets], np.uint64).reshape(-1, LANES).view(np.int64)
+        prints = np.array([np.r_[wide_fingerprint(s), bitmap(s)] for s in sets], np.uint64).reshape(-1, LANES + MAP_WORDS).view(np.int64)
         vertices = np.array([xxhash.xxh64_intdigest(s.tobytes()) for s in sets], np.uint64).view(np.int64)
-        return {"doc_id": ids, "place": places, "v": vertices, "size": [len(x) for x in sets]} | {w: prints[:, k] for k, w in enumerate(lanes)}
+        return {"doc_id": ids, "place": places, "v": vertices, "size": [len(x) for x in sets]} | {w: prints[:, k] for k, w in enumerate(_WORDS + _MAPS)}
 
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.xxhash64(id_col, text_col).alias("place"))
-    return arrow_map(rows, ["doc_id", "text", "place"], f"doc_id {docs.schema[id_col].dataType.simpleString()}, place long, v long, size long, " + ", ".join(f"{w} long" for w in lanes), work)
+    return arrow_map(rows, ["doc_id", "text", "place"], f"doc_id {docs.schema[id_col].dataType.simpleString()}, place long, v long, size long, " + ", ".join(f"{w} long" for w in _WORDS + _MAPS), work)
 
 
 def gridded(vertices: DataFrame, wide: bool = False) -> DataFrame:
-    """cell, v, label, w0, w1 (if ``wide`` w2, w3 and size too): every vertex in its cell of each grid."""
-    lanes = [f"w{k}" for k in range(LANES)]
-    carried = [*lanes, "size"] if wide else lanes[:2]
+    """cell, v, label, w0, w1 (if ``wide`` w2, w3, size and the bitmap too): every vertex in its cell of each grid."""
+    carried = [*_WORDS, "size", *_MAPS] if wide else _WORDS[:2]
+    taken = [*_WORDS, *carried[LANES:]]
 
-    def work(v: list, label: list, size: list, *words: list) -> dict[str, np.ndarray]:
-        w = np.array(words, np.int64).T.copy()
-        columns = {"v": v, "label": label} | {c: size if c == "size" else w[:, lanes.index(c)] for c in carried}
-        return {"cell": cell_numbers(w.view(np.uint64)).ravel()} | {k: np.repeat(np.array(x, np.int64), GRIDS) for k, x in columns.items()}
+    def work(v: list, label: list, *taken_columns: list) -> dict[str, np.ndarray]:
+        given = dict(zip(taken, (np.array(x, np.int64) for x in taken_columns), strict=True))
+        words = np.array([given[w] for w in _WORDS]).T.copy()
+        columns = {"v": v, "label": label} | {c: given[c] for c in carried}
+        return {"cell": cell_numbers(words.view(np.uint64)).ravel()} | {k: np.repeat(np.array(x, np.int64), GRIDS) for k, x in columns.items()}
 
-    return arrow_map(vertices, ["v", "label", "size", *lanes], "cell int, v long, label long, " + ", ".join(f"{c} long" for c in carried), work)
+    return arrow_map(vertices, ["v", "label", *taken], "cell int, v long, label long, " + ", ".join(f"{c} long" for c in carried), work)
 
 
 def _near(w: np.ndarray, a, b) -> np.ndarray:
-    """Rows of ``w``: two lanes, or all lanes and the set sizes. With all, what rules the similarity out is left out at once."""
+    """Rows of ``w``: two lanes, or all lanes, the set sizes and the bitmaps. With all (``a`` a place or places, ``b`` places), what
+    rules the similarity out is left out at once."""
     apart = np.bitwise_count(w[0][a] ^ w[0][b]).astype(np.int16) + np.bitwise_count(w[1][a] ^ w[1][b])
-    if len(w) == 2:
-        return apart <= RADIUS
+    near = apart <= RADIUS
+    if len(w) == 2 or not near.any():
+        return near
+    near &= apart + np.bitwise_count(w[2][a] ^ w[2][b]) + np.bitwise_count(w[3][a] ^ w[3][b]) <= WIDE_RADIUS
+    at = np.flatnonzero(near)
+    a, b = np.broadcast_to(a, near.shape)[at], b[at]
+    maps, sizes = w[LANES + 1 :], w[LANES].astype(np.int64)
+    only_a = np.bitwise_count(maps[:, a] & ~maps[:, b]).sum(axis=0, dtype=np.int64)
+    only_b = np.bitwise_count(maps[:, b] & ~maps[:, a]).sum(axis=0, dtype=np.int64)
+    near[at] = _may_be_similar(sizes[a], sizes[b], np.minimum(sizes[a] - only_a, sizes[b] - only_b))
+    return near
+
+
+def _may_be_similar(a_size, b_size, common):
+    """Whether sets of these sizes are similar if they share ``common`` members (numbers, arrays or columns)."""
     part, whole = SIMILARITY
-    wide = apart + np.bitwise_count(w[2][a] ^ w[2][b]) + np.bitwise_count(w[3][a] ^ w[3][b])
-    return (apart <= RADIUS) & (wide <= WIDE_RADIUS) & (np.minimum(w[4][a], w[4][b]) * np.uint64(whole) >= np.maximum(w[4][a], w[4][b]) * np.uint64(part))
+    return common * (part + whole) >= (a_size + b_size) * part
 
 
 def _forest(w: np.ndarray, start: int, stop: int) -> tuple[np.ndarray, np.ndarray]:
@@ -130,14 +153,25 @@ def cell_pairs(cell: np.ndarray, label: np.ndarray, w: np.ndarray, every: bool)
     starts = np.flatnonzero(np.r_[True, cell[1:] != cell[:-1]])
     sizes = np.diff(np.r_[starts, len(cell)])
     end = np.repeat(starts + sizes, sizes)
-    out = []
+    out, hits = [], []
     at = np.flatnonzero(np.repeat((sizes <= SMALL_CELL) & (sizes > 1), sizes))
     for step in range(1, SMALL_CELL):
         at = at[at + step < end[at]]
         if not len(at):
             break
         hit = at[_near(w, at, at + step) & (label[at] != label[at + step])]
-        out.append((hit, hit + step, np.zeros(len(hit), bool)))
+        hits.append((hit, hit + step))
+    forests = np.zeros(len(starts), bool)
+    if hits:
+        a, b = (np.concatenate(x) for x in zip(*hits, strict=True))
+        of = np.searchsorted(starts, a, "right") - 1
+        if not every:
+            forests = np.bincount(of, minlength=len(starts)) > 2 * sizes
+        alone = ~forests[of]
+        out.append((a[alone], b[alone], np.zeros(alone.sum(), bool)))
+    for k in np.flatnonzero(forests):
+        a, b = _forest(w, starts[k], starts[k] + sizes[k])
+        out.append((a, b, np.ones(len(a), bool)))
     for start, size in zip(starts[sizes > SMALL_CELL], sizes[sizes > SMALL_CELL], strict=True):
         stop = start + size
         if every:
@@ -161,7 +195,8 @@ def cell_pairs(cell: np.ndarray, label: np.ndarray, w: np.ndarray, every: bool)
 
 def candidates(vertices: DataFrame, every: bool = False) -> DataFrame:
     """a, b, more: pairs that meet on a grid; ``more`` where a forest stands for the pairs of a cell, which ``every`` forbids."""
-    rows = gridded(vertices, wide=every).repartition("cell").sortWithinPartitions("cell")
+    # one order in all cells, so that forests of one group in many grids share their roots and thus most pairs
+    rows = gridded(vertices, wide=every).repartition("cell").sortWithinPartitions("cell", "v")
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("more", pa.bool_())])
 
     def run(batches):
@@ -186,14 +221,17 @@ def candidates(vertices: DataFrame, every: bool = False) -> DataFrame:
 
 
 def plausible(pairs: DataFrame, vertices: DataFrame) -> DataFrame:
-    """a, b: the pairs whose sizes and 256 bits do not rule the similarity out."""
-    lanes = [f"w{k}" for k in range(LANES)]
+    """a, b: the pairs whose sizes, bitmaps and 256 bits do not rule the similarity out."""
+    carried = ["size", *_WORDS, *_MAPS]
     for end in ("a", "b"):
-        pairs = pairs.join(vertices.select(F.col("v").alias(end), F.col("size").alias(f"{end}_size"), *(F.col(w).alias(f"{end}_{w}") for w in lanes)), end)
-    apart = sum((F.bit_count(F.col(f"a_{w}").bitwiseXOR(F.col(f"b_{w}"))) for w in lanes), F.lit(0))
-    part, whole = SIMILARITY
-    fits = F.least("a_size", "b_size") * whole >= F.greatest("a_size", "b_size") * part
-    return pairs.where(fits & (apart <= WIDE_RADIUS)).select("a", "b")
+        pairs = pairs.join(vertices.select(F.col("v").alias(end), *(F.col(c).alias(f"{end}_{c}") for c in carried)), end)
+
+    def only(x: str, y: str):
+        return sum((F.bit_count(F.col(f"{x}_{m}").bitwiseAND(F.bitwise_not(f"{y}_{m}"))) for m in _MAPS), F.lit(0))
+
+    apart = sum((F.bit_count(F.col(f"a_{w}").bitwiseXOR(F.col(f"b_{w}"))) for w in _WORDS), F.lit(0))
+    common = F.least(F.col("a_size") - only("a", "b"), F.col("b_size") - only("b", "a"))
+    return pairs.where((apart <= WIDE_RADIUS) & _may_be_similar(F.col("a_size"), F.col("b_size"), common)).select("a", "b")
 
 
 def checked(pairs: DataFrame, vertices: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -218,7 +256,7 @@ def checked(pairs: DataFrame, vertices: DataFrame, docs: DataFrame, id_col: str,
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, component_id (smallest id reachable) of every row."""
     rows = written(ledger(docs, id_col, text_col), "near-ledger")
-    sets = rows.groupBy("v").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n"), *(F.min(c).alias(c) for c in ("place", "size", *(f"w{k}" for k in range(LANES)))))
+    sets = rows.groupBy("v").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n"), *(F.min(c).alias(c) for c in ("place", "size", *_WORDS, *_MAPS)))
     sets = written(sets.withColumn("label", F.col("v")), "near-sets")
     met = written(candidates(sets), "near-pairs")
     edges = checked(met, sets, docs, id_col, text_col)
@@ -227,8 +265,9 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     if crowd.limit(1).count():
         met_again = sets.drop("label").join(crowd, "v").join(labels, "v", "left").withColumn("label", F.coalesce("label", "v"))
         rest = written(candidates(met_again, every=True).join(met, ["a", "b"], "left_anti"), "near-rest")
-        edges = edges.union(checked(rest, sets, docs, id_col, text_col))
-        labels = components(edges)
+        more = checked(rest, sets, docs, id_col, text_col)
+        if more.limit(1).count():
+            labels = components(edges.union(more))
     of = named(sets, labels)
     total = of.agg(F.sum("n")).first()[0] or 0
     return join_by_key(rows, of, "v", "n", total).select("doc_id", "component_id")

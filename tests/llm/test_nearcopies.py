@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from silofd.llm import nearcopies
@@ -74,3 +75,31 @@ def test_pipeline_stage_drops_near_copies(spark):
         rows += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(edited(rnd, words, 5)))]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     assert sorted(r["doc_id"] for r in corpus_pipeline.drop_near_copies(spark, docs, "").collect()) == [2 * i for i in range(20)]
+
+
+def test_no_similar_pair_is_ruled_out_by_sizes_and_bitmaps():
+    rng = np.random.RandomState(5)
+    ruled_out = 0
+    for n in (1, 2, 9, 40, 300, 3000):
+        for share in (0.0, 0.5, 0.8, 0.88, 0.9, 0.95, 1.0):
+            a = np.unique(rng.randint(0, 2**63, n).astype(np.uint64))
+            b = np.unique(np.r_[a[: int(share * len(a))], rng.randint(0, 2**63, n - int(share * n)).astype(np.uint64)])
+            columns = np.zeros((nearcopies.LANES + 1 + nearcopies.MAP_WORDS, 2), np.uint64)  # lanes alike: only sizes and bitmaps decide
+            columns[nearcopies.LANES] = len(a), len(b)
+            columns[nearcopies.LANES + 1 :] = np.array([nearcopies.bitmap(a), nearcopies.bitmap(b)]).T
+            kept = bool(nearcopies._near(columns, 0, np.array([1]))[0])
+            assert kept or not nearcopies.similar(a, b)
+            ruled_out += not kept
+    assert ruled_out > 10
+
+
+def test_small_dense_cell_gives_a_forest():
+    w = np.zeros((2, 12), np.uint64)
+    w[:, 10:] = np.uint64(2**64 - 1)  # two far from the ten, near to each other
+    a, b, more = nearcopies.cell_pairs(np.zeros(12, np.int32), np.arange(12), w, False)
+    assert len(a) == 10 and more.all()
+    joined = {k: k for k in range(12)}
+    for x, y in zip(a, b, strict=True):
+        old, new = joined[int(y)], joined[int(x)]
+        joined = {k: new if v == old else v for k, v in joined.items()}
+    assert len({joined[k] for k in range(10)}) == 1 and len(set(joined.values())) == 2
