@@ -206,3 +206,11 @@ def test_stream_state_equals_batch(spark, sf):
 def test_lattice_options():
     assert all(f.rhs == 1 for f in Lattice(4, rhs=(1,)).all_edges())
     assert max(f.lhs.bit_count() for f in Lattice(5, max_lhs=2).all_edges()) == 2
+
+
+def test_long_texts_are_stored_as_digests(spark):
+    texts = [None, "", "x" * 43, "x" * 44, "x" * 5000, "x" * 5000 + "y", "é" * 30, "x" * 44]
+    r = chunk(spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "k int, t string"), 2, ["k"], compact=True)
+    got = [x["t"] for x in r.df.orderBy("k").collect()]
+    assert got[:3] == texts[:3] and all(len(t) == 44 for t in got[3:])
+    assert [[a == b for a in got] for b in got] == [[a == b for a in texts] for b in texts]
