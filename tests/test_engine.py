@@ -208,6 +208,42 @@ def test_lattice_options():
     assert max(f.lhs.bit_count() for f in Lattice(5, max_lhs=2).all_edges()) == 2
 
 
+def counted_sets(monkeypatch):
+    """The sets that jobs count from now on, with every relation taken for a large one."""
+    asked, count = [], pt.histograms
+
+    def spy(relation, masks, *rest):
+        asked.extend(masks)
+        return count(relation, masks, *rest)
+
+    for module in (pt, discover):
+        monkeypatch.setattr(module, "SMALL_ROWS", -1)
+    for module in (ov, discover):
+        monkeypatch.setattr(module, "histograms", spy)
+    return asked
+
+
+def test_sets_that_known_dependencies_determine_are_not_counted(spark, monkeypatch):
+    rows, r = [(i, i % 4, i % 4 // 2, i % 3, f"t{i % 2}") for i in range(24)], None
+    df = spark.createDataFrame(rows, "k int, a int, b int, c int, d string")
+    for volume in (1, 2):
+        r = chunk(df, 3, ["k"], volume)
+        expect = {m: n for m, n in ((x["mask"], (x["local_err"], x["overlap"], x["err"])) for x in ov.global_error(r, list(range(1, 32))).collect())}
+        fds, own = discover.discover_union(r).fds, discover.local_fds(r)
+        with monkeypatch.context() as patch:
+            asked = counted_sets(patch)
+            assert {x["mask"]: (x["local_err"], x["overlap"], x["err"]) for x in ov.global_error(r, list(range(1, 32))).collect()} == expect
+            assert len(asked) == len(set(asked)) and not [m for m in asked if m & 1 and m.bit_count() > 2]  # k is a key, which pairs tell
+            assert discover.discover_union(r).fds == fds and discover.local_fds(r) == own
+
+
+def test_a_row_of_several_silos_is_counted_once(spark):
+    r = chunk(spark.createDataFrame([(i, i % 5) for i in range(40)], "k int, v int"), 8, ["k"], 3)
+    once = SiloedRelation(r.df, r.columns, r.m)
+    a, b = ({(x["mask"], x["present"]): x["n"] for x in pt.level_presence(x, [1, 2, 3]).collect()} for x in (r, once))
+    assert a == b and "Generate" not in pt.level_presence(r, [1])._jdf.queryExecution().executedPlan().toString()
+
+
 def test_long_texts_are_stored_as_digests(spark):
     texts = [None, "", "x" * 43, "x" * 44, "x" * 5000, "x" * 5000 + "y", "é" * 30, "x" * 44]
     r = chunk(spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "k int, t string"), 2, ["k"], compact=True)
