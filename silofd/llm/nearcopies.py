@@ -6,7 +6,8 @@ of one set are one vertex. A vertex has a 256-bit SimHash, read as the set bits
 each are joined on equal cells; a pair that agrees on one grid meets. Those who meet and differ in at most ``RADIUS`` of the first
 128 bits are candidates. A candidate whose 256 bits differ in at most ``WIDE_RADIUS`` and whose sets may be similar by size and
 bitmap is checked on the shingles of both texts. The bitmap has a bit for each value that a shingle's hash takes modulo its
-width; a bit that only one set has stands for a shingle, or more, that the other lacks, so this bound loses no similar pair.
+width; a bit that only one set has stands for a shingle, or more, that the other lacks, so this bound loses no similar pair. The cells
+apply all this to their pairs: at first with the bitmap folded to 128 bits, which bounds as safely, less tightly and moves less.
 
 A cell with over twice as many candidates as members gives a spanning forest first. Its edges are checked, and those of its members that the checked
 edges leave in different components meet once more, all pairs of them; so no candidate that could join two components
@@ -35,6 +36,7 @@ ROUNDS = 6
 RADIUS = 36
 WIDE_RADIUS = 56  # three standard deviations beyond what similarity 0.8 lets expect
 MAP_WORDS = 8
+FOLDED = 2  # words of the bitmap that the first pass carries through all grids
 SMALL_CELL = 32
 SQUARE_CELL = 2048
 _SEGMENTS_ALL = 32 * LANES
@@ -96,13 +98,15 @@ def ledger(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def gridded(vertices: DataFrame, wide: bool = False) -> DataFrame:
-    """cell, v, label, w0, w1 (if ``wide`` w2, w3, size and the bitmap too): every vertex in its cell of each grid."""
-    carried = [*_WORDS, "size", *_MAPS] if wide else _WORDS[:2]
-    taken = [*_WORDS, *carried[LANES:]]
+    """cell, v, label, w0 .. w3, size and the bitmap (if ``wide``, else folded to ``FOLDED`` words): every vertex in its cell of each grid."""
+    carried = [*_WORDS, "size", *(_MAPS if wide else _MAPS[:FOLDED])]
+    taken = [*_WORDS, "size", *_MAPS]
 
     def work(v: list, label: list, *taken_columns: list) -> dict[str, np.ndarray]:
         given = dict(zip(taken, (np.array(x, np.int64) for x in taken_columns), strict=True))
         words = np.array([given[w] for w in _WORDS]).T.copy()
+        if not wide:
+            given |= {_MAPS[k]: np.bitwise_or.reduce([given[m] for m in _MAPS[k::FOLDED]]) for k in range(FOLDED)}
         columns = {"v": v, "label": label} | {c: given[c] for c in carried}
         return {"cell": cell_numbers(words.view(np.uint64)).ravel()} | {k: np.repeat(np.array(x, np.int64), GRIDS) for k, x in columns.items()}
 
@@ -110,19 +114,20 @@ def gridded(vertices: DataFrame, wide: bool = False) -> DataFrame:
 
 
 def _near(w: np.ndarray, a, b) -> np.ndarray:
-    """Rows of ``w``: two lanes, or all lanes, the set sizes and the bitmaps. With all (``a`` a place or places, ``b`` places), what
-    rules the similarity out is left out at once."""
+    """Rows of ``w``: two lanes, or all lanes, the set sizes and bitmaps, folded or not. With more than two lanes (``a`` a place or
+    places, ``b`` places), what they rule out is left out at once."""
     apart = np.bitwise_count(w[0][a] ^ w[0][b]).astype(np.int16) + np.bitwise_count(w[1][a] ^ w[1][b])
     near = apart <= RADIUS
     if len(w) == 2 or not near.any():
         return near
     near &= apart + np.bitwise_count(w[2][a] ^ w[2][b]) + np.bitwise_count(w[3][a] ^ w[3][b]) <= WIDE_RADIUS
     at = np.flatnonzero(near)
-    a, b = np.broadcast_to(a, near.shape)[at], b[at]
+    # positions of a matrix of pairs are those of its flat copy
+    a, b = (np.broadcast_to(x, near.shape).ravel()[at] for x in (a, b))
     maps, sizes = w[LANES + 1 :], w[LANES].astype(np.int64)
     only_a = np.bitwise_count(maps[:, a] & ~maps[:, b]).sum(axis=0, dtype=np.int64)
     only_b = np.bitwise_count(maps[:, b] & ~maps[:, a]).sum(axis=0, dtype=np.int64)
-    near[at] = _may_be_similar(sizes[a], sizes[b], np.minimum(sizes[a] - only_a, sizes[b] - only_b))
+    near.ravel()[at] = _may_be_similar(sizes[a], sizes[b], np.minimum(sizes[a] - only_a, sizes[b] - only_b))
     return near
 
 
@@ -235,8 +240,7 @@ def plausible(pairs: DataFrame, vertices: DataFrame) -> DataFrame:
 
 
 def checked(pairs: DataFrame, vertices: DataFrame, docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """a, b: the pairs whose texts are similar."""
-    pairs = written(plausible(pairs.select("a", "b"), vertices), "near-plausible")
+    """a, b: the pairs whose texts are similar. ``pairs`` holds plausible ones and is a written table."""
     ends = pairs.select(F.col("a").alias("v")).union(pairs.select("b")).distinct()
     places = written(ends.join(vertices.select("v", "place"), "v"), "near-places")
     texts = docs.select(F.xxhash64(id_col, text_col).alias("place"), F.col(text_col).alias("text"))
@@ -259,13 +263,13 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     sets = rows.groupBy("v").agg(F.min("doc_id").alias("first_id"), F.count(F.lit(1)).alias("n"), *(F.min(c).alias(c) for c in ("place", "size", *_WORDS, *_MAPS)))
     sets = written(sets.withColumn("label", F.col("v")), "near-sets")
     met = written(candidates(sets), "near-pairs")
-    edges = checked(met, sets, docs, id_col, text_col)
+    edges = checked(written(plausible(met.select("a", "b"), sets), "near-plausible"), sets, docs, id_col, text_col)
     labels = components(edges)
     crowd = met.where("more").select(F.col("a").alias("v")).union(met.where("more").select("b")).distinct()
     if crowd.limit(1).count():
         met_again = sets.drop("label").join(crowd, "v").join(labels, "v", "left").withColumn("label", F.coalesce("label", "v"))
         rest = written(candidates(met_again, every=True).join(met, ["a", "b"], "left_anti"), "near-rest")
-        more = checked(rest, sets, docs, id_col, text_col)
+        more = checked(rest.select("a", "b"), sets, docs, id_col, text_col)  # the cells have ruled out what is not plausible
         if more.limit(1).count():
             labels = components(edges.union(more))
     of = named(sets, labels)

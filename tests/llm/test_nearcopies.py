@@ -103,3 +103,15 @@ def test_small_dense_cell_gives_a_forest():
         old, new = joined[int(y)], joined[int(x)]
         joined = {k: new if v == old else v for k, v in joined.items()}
     assert len({joined[k] for k in range(10)}) == 1 and len(set(joined.values())) == 2
+
+
+def test_cells_rule_pairs_out_by_folded_bitmaps(spark):
+    """128 bits alike and sets of one size: before, such pairs left their cells whatever the rest said."""
+    rng = np.random.RandomState(6)
+    base = np.unique(rng.randint(0, 2**63, 80).astype(np.uint64))
+    sets = [base, np.r_[base[:-4], rng.randint(0, 2**63, 4).astype(np.uint64)], np.r_[base[:20], rng.randint(0, 2**63, len(base) - 20).astype(np.uint64)]]
+    assert nearcopies.similar(sets[0], np.sort(sets[1])) and not nearcopies.similar(sets[0], np.sort(sets[2]))
+    words = nearcopies._WORDS + nearcopies._MAPS
+    rows = [(k, k, len(x), *[7] * nearcopies.LANES, *nearcopies.bitmap(x).view(np.int64).tolist()) for k, x in enumerate(sets)]
+    vertices = spark.createDataFrame(rows, "v long, label long, size long, " + ", ".join(f"{w} long" for w in words))
+    assert {(r["a"], r["b"]) for r in nearcopies.candidates(vertices).collect()} == {(0, 1)} == {(r["a"], r["b"]) for r in nearcopies.candidates(vertices, every=True).collect()}
