@@ -57,7 +57,7 @@ def test_overlap_counters_agree(spark):
 
 def test_worked_example(spark, sf):
     r = workloads.employees(spark)
-    got = {x["attrs"]: (x["local_err"], x["overlap"], x["err"]) for x in workloads.fig1_errors(spark, sf).collect()}
+    got = {x["attrs"]: (x["local_err"], x["overlap"], x["err"]) for x in workloads.named_sets(ov.global_error(r, list(range(1, 64))), workloads.EMPLOYEE_COLUMNS).collect()}
     assert got["edu"] == (3, 3, 6) and got["edu,edu_num"] == (3, 3, 6)
     assert got["ethnicity"] == (6, 2, 8) and got["ethnicity,income"] == (6, 0, 6)
     assert got["marital,occupation"] == (0, 2, 2) and got["marital,occupation,income"] == (0, 1, 1)
@@ -69,11 +69,35 @@ def test_worked_example(spark, sf):
 
 
 def test_counter_example(spark, sf):
-    assert workloads.fig4_overlap(spark, sf).first()[0] == 4
+    sets = spark.createDataFrame([(i, x) for i, s in ((1, "abc"), (2, "abd"), (3, "bd")) for x in s], "set_id int, elem string")
+    assert ov.overlap_of_sets(sets, 3).first()[0] == 4
+    held = {}
+    for r in workloads.load(spark, sf, "orders").collect():
+        held.setdefault(r["o_custkey"], set()).add(r["o_orderstatus"])
+    assert workloads.fig4_overlap(spark, sf).first()[0] == sum(len(k) - 1 for k in held.values())
 
 
 def test_balance_set(spark, sf):
-    assert tuple(workloads.balance_m3_counts(spark, sf).first()) == (75, 1, 1, 4516)
+    r = workloads.balance_relation(spark)
+    u, c = discover.discover_union(r), discover.discover_congenial(r)
+    assert (u.tested, len(u.fds), len(c.fds), u.ledger.n_values) == (75, 1, 1, 4516)
+    # every order once: the thirds of 1500 keys hold 500 of the 625 rows each
+    assert tuple(workloads.balance_m3_counts(spark, sf).first())[:3] == (75, 1, 1)
+
+
+def test_fixed_examples_run_on_given_tables(spark, sf):
+    r = workloads.accounts(spark, sf)
+    n = [workloads.load(spark, sf, t).count() for t in ("customer", "supplier")]
+    assert list(pt.local_rows(r).values()) == n
+    errors = {x["attrs"]: (x["local_err"], x["overlap"], x["err"]) for x in workloads.fig1_errors(spark, sf).collect()}
+    assert errors["kind"] == (sum(n) - 2, 0, sum(n) - 2) and len(errors) == 63
+    union, congenial, false = ({tuple(x) for x in f(spark, sf).collect()} for f in (workloads.fig1_union_fds, workloads.fig1_congenial_fds, workloads.fig1_false_positives))
+    assert ("nation", "region") in union & congenial and ("nation", "kind") in congenial & false - union
+    edges = {(x["lhs"], x["rhs"]): (x["n_lhs"], x["n_both"]) for x in workloads.lattice_edges_5(spark, sf).collect()}
+    assert len(edges) == 75 and edges["c_custkey", "c_name"] == (n[0], n[0])
+    beside = workloads.lattice_edges_udtf(spark, sf).collect()
+    assert {k: sum(1 for x in beside if x["n"] == k) for k in (2, 3, 4)} == {k: len(Lattice(k, 2).all_edges()) for k in (2, 3, 4)}
+    assert sum(x["n_customers"] for x in beside if (x["lhs_mask"], x["rhs"]) == (1, 1)) == n[0]
 
 
 def test_secure_equals_plain(spark):
