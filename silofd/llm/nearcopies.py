@@ -11,7 +11,8 @@ apply all this to their pairs: at first with the bitmap folded to 128 bits, whic
 
 A cell with over twice as many candidates as members gives a spanning forest first. Its edges are checked, and those of its members that the checked
 edges leave in different components meet once more, all pairs of them; so no candidate that could join two components
-goes unchecked, and a large group of near copies costs no square.
+goes unchecked, and a large group of near copies costs no square. Of the edges that hold, each task of a million gives a spanning forest
+to the labelling, whose joins thus grow with the members of a group, not with the grids that its pairs met on.
 
 Semantics. Words and cases as in ``simhash``. Texts without words are one vertex and near to no other. A null id never names a component
 unless all its members' ids are null. Columns other than id and text are not read.
@@ -39,6 +40,7 @@ MAP_WORDS = 8
 FOLDED = 2  # words of the bitmap that the first pass carries through all grids
 SMALL_CELL = 32
 SQUARE_CELL = 2048
+FOREST_EDGES = 1 << 20  # of a task
 _SEGMENTS_ALL = 32 * LANES
 _GRIDS = np.concatenate([np.random.RandomState(k).permutation(_SEGMENTS_ALL)[: _SEGMENTS_ALL // SEGMENTS * SEGMENTS].reshape(-1, SEGMENTS) for k in range(ROUNDS)])
 GRIDS = len(_GRIDS)
@@ -257,6 +259,33 @@ def checked(pairs: DataFrame, vertices: DataFrame, docs: DataFrame, id_col: str,
     return written(arrow_map(both, ["a", "b", "s", "t"], "a long, b long", work), "near-edges")
 
 
+def stars(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Edges between every vertex and the smallest one that these edges connect it with."""
+    v, at = np.unique(np.r_[a, b], return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    label = np.arange(len(v))
+    while len(x):
+        np.minimum.at(label, np.maximum(x, y), np.minimum(x, y))  # both ends are roots
+        while (label[label] != label).any():
+            label = label[label]
+        x, y = label[x], label[y]
+        x, y = x[x != y], y[x != y]
+    own = label == np.arange(len(v))
+    return v[label[~own]], v[~own]
+
+
+def spanning(edges: DataFrame) -> DataFrame:
+    """a, b: edges that connect what those of a written table connect, fewer than its vertices for each ``FOREST_EDGES`` of them."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def run(batches):
+        held = [[c.to_numpy() for c in batch.columns] for batch in batches]
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in stars(*(np.concatenate(c) for c in zip(*held, strict=True)))], schema=schema)
+
+    return edges.select("a", "b").coalesce(max(1, -(-edges.count() // FOREST_EDGES))).mapInArrow(run, "a long, b long")
+
+
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, component_id (smallest id reachable) of every row."""
     rows = written(ledger(docs, id_col, text_col), "near-ledger")
@@ -264,14 +293,14 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     sets = written(sets.withColumn("label", F.col("v")), "near-sets")
     met = written(candidates(sets), "near-pairs")
     edges = checked(written(plausible(met.select("a", "b"), sets), "near-plausible"), sets, docs, id_col, text_col)
-    labels = components(edges)
+    labels = components(spanning(edges))
     crowd = met.where("more").select(F.col("a").alias("v")).union(met.where("more").select("b")).distinct()
     if crowd.limit(1).count():
         met_again = sets.drop("label").join(crowd, "v").join(labels, "v", "left").withColumn("label", F.coalesce("label", "v"))
         rest = written(candidates(met_again, every=True).join(met, ["a", "b"], "left_anti"), "near-rest")
         more = checked(rest.select("a", "b"), sets, docs, id_col, text_col)  # the cells have ruled out what is not plausible
         if more.limit(1).count():
-            labels = components(edges.union(more))
+            labels = components(spanning(edges.union(more)))
     of = named(sets, labels)
     total = of.agg(F.sum("n")).first()[0] or 0
     return join_by_key(rows, of, "v", "n", total).select("doc_id", "component_id")

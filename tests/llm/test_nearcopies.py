@@ -64,6 +64,37 @@ def test_large_group_and_its_rim(spark):
     check(spark, rows)
 
 
+def test_labelling_gets_forests(spark, monkeypatch):
+    """Before, it got an edge for every pair of a group that some grid brought together."""
+    rnd = random.Random(7)
+    core = [f"w{rnd.getrandbits(20)}" for _ in range(400)]
+    rows = [(i + 1, " ".join(edited(rnd, core, 1))) for i in range(120)]
+    given, label = [], nearcopies.components
+    monkeypatch.setattr(nearcopies, "components", lambda edges: (given.append(edges.count()), label(edges))[1])
+    check(spark, rows)
+    assert given and max(given) <= len(rows) - 1
+
+
+def test_stars_connect_what_edges_connect(spark, monkeypatch):
+    rng = np.random.RandomState(8)
+    v = np.unique(rng.randint(-(2**62), 2**62, 400))
+    assert len(v) == 400
+    pairs = [rng.permutation(v[[20 * k + x, 20 * k + y]]).tolist() for k in range(20) for x in range(20) for y in range(x) if rng.rand() < 0.3] + [[int(v[7])] * 2]
+
+    def joined(edges):
+        of = {int(x): int(x) for x in v}
+        for x, y in edges:
+            old, new = max(of[x], of[y]), min(of[x], of[y])
+            of = {k: new if z == old else z for k, z in of.items()}
+        return of
+
+    monkeypatch.setattr(nearcopies, "FOREST_EDGES", 300)
+    for tasks in (1, 4):
+        found = [tuple(r) for r in nearcopies.spanning(spark.createDataFrame(pairs, "a long, b long").repartition(tasks)).collect()]
+        assert joined(found) == joined(pairs) and len(found) <= tasks * (len(v) - 20)
+    assert nearcopies.spanning(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
 def test_pipeline_stage_drops_near_copies(spark):
     """Similarity 0.8 to 0.9: more than three bits of 64 apart."""
     import corpus_pipeline
