@@ -274,3 +274,51 @@ def test_long_texts_are_stored_as_digests(spark):
     got = [x["t"] for x in r.df.orderBy("k").collect()]
     assert got[:3] == texts[:3] and all(len(t) == 44 for t in got[3:])
     assert [[a == b for a in got] for b in got] == [[a == b for a in texts] for b in texts]
+
+
+def test_counting_by_key_is_level_presence(spark):
+    rows = []
+    for i in range(240):
+        x = [None, float("nan"), 0.0, -0.0, 1.5, -float("nan")][i % 6]
+        rows.append((i % 50 if i % 7 else None, x, ["", None, "a", "x" * 44, "x" * 45][i % 5], i % 3 == 0, f"{i % 4}.50"))
+    df = spark.createDataFrame(rows, "k int, x double, t string, b boolean, d string").withColumn("d", F.col("d").cast("decimal(9,2)"))
+    df = df.withColumns({"f": F.col("x").cast("float"), "day": F.date_add(F.lit("2020-01-01"), F.col("k") % 5), "ts": F.timestamp_seconds(F.col("k") % 4)})
+    held = lambda found: sorted(tuple(r) for r in found)
+    for volume in (1, 2):
+        r = chunk(df, 5, ["k"], volume)
+        masks = [m for m in range(1, 256) if m & 1 and m.bit_count() <= 3]
+        expect = held(pt.level_presence(r, masks).collect())
+        assert pt.spread(r, 0, 3, 2) and not pt.spread(SiloedRelation(r.df.withColumn("d", F.array("d")), r.columns, r.m), 0, 3, 2)
+        assert held(pt.keyed_presence(r, masks, pivot=0, tasks=3).collect()) == expect
+        counted = pt.histograms(r, masks, lambda x, m, n: pt.keyed_presence(x, m, n, pivot=0, tasks=3, part=(0, 2)).unionByName(pt.keyed_presence(x, m, n, pivot=0, tasks=3, part=(1, 2))).groupBy("mask", "present").agg(F.sum("n").alias("n")), "present")
+        assert held((m, p, n) for m, h in counted.items() for p, n in h.items()) == expect
+
+
+def test_large_sets_of_one_attribute_share_a_shuffle(spark, monkeypatch):
+    """Before, every such set was shuffled for itself: disk for as many rows as the relation has, a set."""
+    df = spark.createDataFrame([(i // 2, i % 3, i % 4, i % 5) for i in range(60)], "k int, a int, b int, c int")
+    r = chunk(df, 3, ["k"], columns=["k", "a", "b", "c"])
+    expect, jobs, count = discover.discover_union(r).fds, [], pt.histograms
+    for module in (pt, discover):
+        monkeypatch.setattr(module, "SMALL_ROWS", -1)
+    monkeypatch.setattr(discover, "histograms", lambda relation, masks, measure, of: (jobs.append((list(masks), measure)), count(relation, masks, measure, of))[1])
+    assert discover.discover_union(r).fds == expect
+    assert all(m.bit_count() == 1 for masks, measure in jobs if measure is pt.level_presence for m in masks)
+    assert max(len([m for m in masks if m & 1]) for masks, measure in jobs if measure is not pt.level_presence) == 3
+    monkeypatch.setattr(pt, "HOT_ROWS", 1)  # no task may hold a value's rows: counted as before
+    jobs.clear()
+    assert discover.discover_union(r).fds == expect and all(measure is pt.level_presence for _, measure in jobs)
+    monkeypatch.setattr(pt, "HOT_ROWS", 60)
+    monkeypatch.setattr(pt, "KEYED_ROWS", 16)  # several rounds
+    assert discover.discover_union(r).fds == expect and any(measure.keywords["part"][1] == 4 for _, measure in jobs if measure is not pt.level_presence)
+
+
+def test_keys_of_many_values_do_not_overflow():
+    import numpy as np
+
+    rng = np.random.RandomState(1)
+    small = {i: rng.randint(0, 4, 300) for i in range(5)}
+    of, bitmaps = rng.randint(0, 3, 300), np.array([1, 2, 4])
+    wide = {i: c.astype(np.int64) * (1 << 28) for i, c in small.items()}
+    a, b = (pt.set_presence(c, of, bitmaps, 31) for c in (small, wide))
+    assert a[0].tolist() == b[0].tolist() and a[1].tolist() == b[1].tolist() and a[1].sum() == len(set(zip(*small.values(), strict=True)))
